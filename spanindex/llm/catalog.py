@@ -6,16 +6,17 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontaminate, licenses, packing
+from . import decontaminate, licenses, nearjoin, packing
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op3_decontaminate": decontaminate.query,
+        "op5_ngram_jaccard": nearjoin.query,
         "op8_license_scan": licenses.query,
         "op10_packing": packing.query,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op3_decontaminate": decontaminate.oracle(), "op8_license_scan": licenses.oracle()}
+    return {"op3_decontaminate": decontaminate.oracle(), "op5_ngram_jaccard": nearjoin.oracle(), "op8_license_scan": licenses.oracle()}
