@@ -6,11 +6,12 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontaminate, licenses, nearjoin, packing
+from . import decontaminate, licenses, linededup, nearjoin, packing
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
+        "op1_line_dedup": linededup.query,
         "op3_decontaminate": decontaminate.query,
         "op5_ngram_jaccard": nearjoin.query,
         "op8_license_scan": licenses.query,
@@ -19,4 +20,9 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op3_decontaminate": decontaminate.oracle(), "op5_ngram_jaccard": nearjoin.oracle(), "op8_license_scan": licenses.oracle()}
+    return {
+        "op1_line_dedup": linededup.oracle(),
+        "op3_decontaminate": decontaminate.oracle(),
+        "op5_ngram_jaccard": nearjoin.oracle(),
+        "op8_license_scan": licenses.oracle(),
+    }
