@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontaminate, licenses, linededup, nearjoin, packing
+from . import decontaminate, licenses, linededup, nearjoin, packing, quality
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
@@ -14,6 +14,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op1_line_dedup": linededup.query,
         "op3_decontaminate": decontaminate.query,
         "op5_ngram_jaccard": nearjoin.query,
+        "op6_quality_filter": quality.query,
         "op8_license_scan": licenses.query,
         "op10_packing": packing.query,
     }
