@@ -7,10 +7,11 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from . import decontaminate, licenses, linededup, nearjoin, packing, quality
+from .store import shipped
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {
+    found = {
         "op1_line_dedup": linededup.query,
         "op3_decontaminate": decontaminate.query,
         "op5_ngram_jaccard": nearjoin.query,
@@ -18,6 +19,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op8_license_scan": licenses.query,
         "op10_packing": packing.query,
     }
+    return {name: shipped(f) for name, f in found.items()}
 
 
 def oracle_sql() -> dict[str, str]:
