@@ -6,17 +6,19 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontaminate, licenses, linededup, nearjoin, packing, quality
+from . import decontaminate, licenses, linededup, nearjoin, packing, quality, repeats, topk
 from .store import shipped
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     found = {
         "op1_line_dedup": linededup.query,
+        "op2_maximal_repeats": repeats.query,
         "op3_decontaminate": decontaminate.query,
         "op5_ngram_jaccard": nearjoin.query,
         "op6_quality_filter": quality.query,
         "op8_license_scan": licenses.query,
+        "op9_topk_search": topk.query,
         "op10_packing": packing.query,
     }
     return {name: shipped(f) for name, f in found.items()}
@@ -28,4 +30,5 @@ def oracle_sql() -> dict[str, str]:
         "op3_decontaminate": decontaminate.oracle(),
         "op5_ngram_jaccard": nearjoin.oracle(),
         "op8_license_scan": licenses.oracle(),
+        "op9_topk_search": topk.oracle(),
     }
