@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontaminate, licenses, linededup, nearjoin, packing, quality, repeats, topk
+from . import decontaminate, licenses, linededup, nearjoin, packing, pii, quality, repeats, tokencounts, topk
 from .store import shipped
 
 
@@ -15,8 +15,10 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op1_line_dedup": linededup.query,
         "op2_maximal_repeats": repeats.query,
         "op3_decontaminate": decontaminate.query,
+        "op4_token_rollups": tokencounts.query,
         "op5_ngram_jaccard": nearjoin.query,
         "op6_quality_filter": quality.query,
+        "op7_personal_data": pii.query,
         "op8_license_scan": licenses.query,
         "op9_topk_search": topk.query,
         "op10_packing": packing.query,
