@@ -3,7 +3,8 @@
 The model is trained on all trusted documents (every label row of a document says quality 1).  Byte n-grams are packed into one integer each, so
 counts are exact; tasks count locally, and count tables of every order are built by sums and joins that Spark shards on
 the packed n-gram.  A document's perplexity is exp of its mean negative log probability per byte, contexts at its start filled with line feeds.  A document is
-kept if its perplexity is at most the ``quantile`` of the trusted documents' perplexities in its language.
+kept if its perplexity is at most the ``quantile`` of the trusted documents' perplexities in its language; for these thresholds each half of the
+trusted documents is scored by a model of the other half.
 
 Defined results
   * null, empty text: perplexity null, rejected (there is nothing to keep);
@@ -61,77 +62,98 @@ def _with_trust(docs: DataFrame, labels: DataFrame) -> DataFrame:
 
 
 def count_grams(texts: DataFrame, order: int) -> DataFrame:
-    """gram, c over all rows of the column text."""
+    """fold, gram, c over all rows of the columns fold and text; fold 0 holds the sums of all."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        keys, counts, held = [], [], 0
+        held: list[tuple[np.ndarray, np.ndarray]] = []
+        size = 0
 
         def merged() -> tuple[np.ndarray, np.ndarray]:
-            k, inverse = np.unique(np.concatenate(keys), return_inverse=True)
-            return k, np.bincount(inverse, weights=np.concatenate(counts)).astype(np.int64)
+            keys, counts = map(np.concatenate, zip(*held, strict=True))
+            k, inverse = np.unique(keys, return_inverse=True)
+            return k, np.bincount(inverse, weights=counts).astype(np.int64)
+
+        def rows(k: np.ndarray, c: np.ndarray) -> pa.RecordBatch:
+            return pa.record_batch([pa.array((k >> 56).astype(np.int32)), pa.array(k & ((1 << 56) - 1)), pa.array(c)], names=["fold", "gram", "c"])
 
         for batch in batches:
             for part in steps(batch, "text"):
-                k, c = np.unique(packed_grams(part["text"], order)[0], return_counts=True)
-                keys.append(k)
-                counts.append(c)
-                held += len(k)
-                if held > 3_000_000:
-                    k, c = merged()
-                    keys, counts, held = [k], [c], 0
-                    if len(k) > 1_500_000:
-                        yield pa.record_batch([pa.array(k), pa.array(c)], names=["gram", "c"])
-                        keys, counts = [], []
-        if keys:
-            k, c = merged()
-            yield pa.record_batch([pa.array(k), pa.array(c)], names=["gram", "c"])
-
-    return texts.select("text").mapInArrow(run, "gram bigint, c bigint").groupBy("gram").agg(F.sum("c").alias("c"))
-
-
-def _discounts(counts: DataFrame) -> tuple[float, float, float]:
-    n = [float(x or 0) for x in counts.agg(*[F.sum((F.col("c") == i).cast("bigint")) for i in (1, 2, 3, 4)]).first()]
-    if min(n) <= 0:
-        return 0.5, 1.0, 1.5
-    y = n[0] / (n[0] + 2 * n[1])
-    raw = (1 - 2 * y * n[1] / n[0], 2 - 3 * y * n[2] / n[1], 3 - 4 * y * n[3] / n[2])
-    return tuple(min(max(d, 0.0), float(i)) for i, d in enumerate(raw, 1))
+                gram, row = packed_grams(part["text"], order)
+                fold = part["fold"].to_numpy().astype(np.int64)
+                held.append(np.unique(gram | (fold[row] << 56), return_counts=True))
+                size += len(held[-1][0])
+                if size > 3_000_000:
+                    held = [merged()]
+                    size = len(held[0][0])
+                    if size > 1_500_000:
+                        yield rows(*held[0])
+                        held, size = [], 0
+        if held:
+            yield rows(*merged())
+
+    parts = texts.select("fold", "text").mapInArrow(run, "fold int, gram bigint, c bigint")
+    return parts.groupBy("fold", "gram").agg(F.sum("c").alias("c"))
+
+
+def _discounts(counts: DataFrame) -> dict[int, tuple[float, float, float]]:
+    """The three discounts of each fold, from its numbers of n-grams with counts 1 to 4."""
+    found = {}
+    for r in counts.groupBy("fold").agg(*[F.sum((F.col("c") == i).cast("bigint")) for i in (1, 2, 3, 4)]).collect():
+        n = [float(x or 0) for x in r[1:]]
+        if min(n) <= 0:
+            found[r[0]] = (0.5, 1.0, 1.5)
+            continue
+        y = n[0] / (n[0] + 2 * n[1])
+        raw = (1 - 2 * y * n[1] / n[0], 2 - 3 * y * n[2] / n[1], 3 - 4 * y * n[3] / n[2])
+        found[r[0]] = tuple(min(max(d, 0.0), float(i)) for i, d in enumerate(raw, 1))
+    return found
+
+
+def _cut(discounts: dict[int, tuple[float, float, float]]):
+    out = F.lit(0.0)
+    for fold, (d1, d2, d3) in sorted(discounts.items()):
+        out = F.when(F.col("fold") == fold, F.when(F.col("c") == 1, d1).when(F.col("c") == 2, d2).otherwise(d3)).otherwise(out)
+    return F.least(out, F.col("c").cast("double"))
 
 
 def train(texts: DataFrame, ws: Workspace, order: int = ORDER) -> tuple[DataFrame, DataFrame]:
-    """(grams: ord, gram, logp; contexts: ord, gram, logg) of the interpolated model of every order.
+    """(grams: fold, ord, gram, logp; contexts: fold, ord, gram, logg) of the interpolated models of every order.
 
     logp is the log of the interpolated probability of the last byte after the others; logg that of the weight left to the next
-    lower order after a context.
+    lower order after a context.  Fold 0 is trained on all texts, every other fold on its own.
     """
-    tables = {order: ws.save(count_grams(texts, order), f"counts{order}")}
+    own = ws.save(count_grams(texts, order), "own")
+    everything = own.groupBy("gram").agg(F.sum("c").alias("c")).select(F.lit(0).alias("fold"), "gram", "c")
+    tables = {order: ws.save(own.union(everything), f"counts{order}")}
     for k in range(order - 1, 0, -1):  # continuation counts: how many bytes come before
-        shorter = tables[k + 1].select(F.col("gram").bitwiseAND((1 << 8 * k) - 1).alias("gram"))
-        tables[k] = ws.save(shorter.groupBy("gram").agg(F.count("*").alias("c")), f"counts{k}")
+        shorter = tables[k + 1].select("fold", F.col("gram").bitwiseAND((1 << 8 * k) - 1).alias("gram"))
+        tables[k] = ws.save(shorter.groupBy("fold", "gram").agg(F.count("*").alias("c")), f"counts{k}")
     lower: DataFrame | None = None
     grams, contexts = [], []
     for k in range(1, order + 1):
-        d1, d2, d3 = _discounts(tables[k])
         c = F.col("c")
-        cut = F.when(c == 1, d1).when(c == 2, d2).otherwise(d3)
-        own = tables[k].select("gram", F.shiftright("gram", 8).alias("context"), "c", F.least(cut, c.cast("double")).alias("cut"))
-        by = own.groupBy("context").agg(F.sum("c").alias("total"), F.sum("cut").alias("left"))
-        scored = own.join(by, "context")
+        counted = tables[k].select("fold", "gram", F.shiftright("gram", 8).alias("context"), "c", _cut(_discounts(tables[k])).alias("cut"))
+        by = counted.groupBy("fold", "context").agg(F.sum("c").alias("total"), F.sum("cut").alias("left"))
+        scored = counted.join(by, ["fold", "context"])
         gamma = F.col("left") / F.col("total")
         if lower is None:
             p = (c - F.col("cut")) / F.col("total") + gamma / 256
         else:
-            scored = scored.withColumn("rest", F.col("gram").bitwiseAND((1 << 8 * (k - 1)) - 1)).join(lower.select(F.col("gram").alias("rest"), F.col("p").alias("p_rest")), "rest")
+            scored = scored.withColumn("rest", F.col("gram").bitwiseAND((1 << 8 * (k - 1)) - 1)).join(lower.select("fold", F.col("gram").alias("rest"), F.col("p").alias("p_rest")), ["fold", "rest"])
             p = (c - F.col("cut")) / F.col("total") + gamma * F.col("p_rest")
-        lower = ws.save(scored.select("gram", p.alias("p")), f"p{k}")
-        grams.append(lower.select(F.lit(k).alias("ord"), "gram", F.log("p").alias("logp")))
-        contexts.append(by.select(F.lit(k).alias("ord"), F.col("context").alias("gram"), F.log(F.greatest(F.col("left") / F.col("total"), F.lit(1e-12))).alias("logg")))
+        lower = ws.save(scored.select("fold", "gram", p.alias("p")), f"p{k}")
+        grams.append(lower.select("fold", F.lit(k).alias("ord"), "gram", F.log("p").alias("logp")))
+        contexts.append(by.select("fold", F.lit(k).alias("ord"), F.col("context").alias("gram"), F.log(F.greatest(F.col("left") / F.col("total"), F.lit(1e-12))).alias("logg")))
     all_grams, all_contexts = grams[0], contexts[0]
     for g, x in zip(grams[1:], contexts[1:], strict=True):
         all_grams, all_contexts = all_grams.union(g), all_contexts.union(x)
     return ws.save(all_grams, "grams"), ws.save(all_contexts, "contexts")
 
 
+def of_fold(model: tuple[DataFrame, DataFrame], fold: int) -> tuple[DataFrame, DataFrame]:
+    return tuple(t.where(F.col("fold") == fold).drop("fold") for t in model)
+
+
 def _arrays(df: DataFrame, order: int) -> dict[int, tuple[np.ndarray, np.ndarray]]:
     t = df.toArrow()
     o, g, v = (t.column(i).to_numpy() for i in range(3))
@@ -223,14 +245,16 @@ def _scores_by_join(docs: DataFrame, model: tuple[DataFrame, DataFrame], order:
 def judge(docs: DataFrame, labels: DataFrame, order: int = ORDER, quantile: float = QUANTILE, workspace: Workspace | None = None, max_broadcast_grams: int = MAX_BROADCAST_GRAMS) -> DataFrame:
     """The documents with perplexity, threshold and keep in columns _perplexity, _threshold and _keep."""
     ws = workspace or Workspace(docs.sparkSession, "quality")
-    with_trust = _with_trust(docs, labels)
-    model = train(with_trust.where("_trusted and text is not null").select("text"), ws, order)
-    slim = _with_trust(docs.select("doc_id", "lang", "text"), labels).where("_trusted")
-    known = ws.save(scores(slim, model, order, max_broadcast_grams).select("lang", "_nll").where("_nll is not null"), "trusted")
+    trusted = _with_trust(docs.select("doc_id", "lang", "text"), labels).where("_trusted and text is not null")
+    trusted = trusted.withColumn("fold", (F.pmod(F.xxhash64("doc_id"), F.lit(2)) + 1).cast("int"))
+    model = train(trusted, ws, order)
+    # each half of the trusted documents is scored by the model of the other: thresholds hold for text that the model hasn't seen
+    held_out = [scores(trusted.where(F.col("fold") == own), of_fold(model, 3 - own), order, max_broadcast_grams) for own in (1, 2)]
+    known = ws.save(held_out[0].union(held_out[1]).select("lang", "_nll").where("_nll is not null"), "trusted")
     limits = known.groupBy("lang").agg(F.percentile_approx("_nll", quantile, 10000).alias("_limit"))
     overall = known.agg(F.percentile_approx("_nll", quantile, 10000)).first()[0]
     limits = ws.save(limits.withColumnRenamed("lang", "_limit_lang"), "limits")
-    scored = scores(docs, model, order, max_broadcast_grams).join(F.broadcast(limits), F.col("lang").eqNullSafe(F.col("_limit_lang")), "left")
+    scored = scores(docs, of_fold(model, 0), order, max_broadcast_grams).join(F.broadcast(limits), F.col("lang").eqNullSafe(F.col("_limit_lang")), "left")
     limit = F.coalesce("_limit", F.lit(overall if overall is not None else float("inf")))
     return scored.select(*docs.columns, F.exp("_nll").alias("_perplexity"), F.exp(limit).alias("_threshold"), (F.col("_nll").isNotNull() & (F.col("_nll") <= limit)).alias("_keep"))
 
