@@ -52,6 +52,35 @@ def encoder(name: str, folder: str = FOLDER):
     return _encoders[key]
 
 
+def lengths(name: str, folder: str = FOLDER) -> np.ndarray:
+    """Bytes of each token."""
+    key = f"{folder}/{name}#"
+    if key not in _encoders:
+        e = encoder(name, folder)
+        _encoders[key] = np.array([len(e.decode_single_token_bytes(i)) for i in range(e.n_vocab)], dtype=np.int64)
+    return _encoders[key]
+
+
+def opens_blank(data: np.ndarray, starts: np.ndarray) -> np.ndarray:
+    return _BLANK[data[starts]]
+
+
+def _piece_counts(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, alone: np.ndarray, e, sizes: np.ndarray) -> list[int]:
+    """Token counts of pieces: all that can't join each other are encoded as one text, and tokens assigned to pieces by their bytes."""
+    out = np.zeros(len(starts), dtype=np.int64)
+    for i in np.flatnonzero(alone).tolist():
+        out[i] = len(e.encode_ordinary(data[starts[i] : ends[i]].tobytes().decode("utf-8", "replace")))
+    rest = np.flatnonzero(~alone)
+    if len(rest):
+        n = ends[rest] - starts[rest]
+        begin = np.cumsum(n) - n
+        at = np.repeat(starts[rest] - begin, n) + np.arange(n.sum())
+        tokens = np.asarray(e.encode_ordinary(data[at].tobytes().decode("utf-8")), dtype=np.int64)
+        token_starts = np.cumsum(sizes[tokens]) - sizes[tokens]
+        out[rest] = np.bincount(np.searchsorted(begin, token_starts, side="right") - 1, minlength=len(rest))
+    return out.tolist()
+
+
 def count_batch(texts: pa.Array, names: tuple[str, ...], folder: str, known: dict[int, tuple[int, ...]]) -> np.ndarray:
     """Token counts, a column for each vocabulary; ``known`` keeps counts of pieces between calls."""
     data, offsets = flat_bytes(texts)
@@ -72,12 +101,14 @@ def count_batch(texts: pa.Array, names: tuple[str, ...], folder: str, known: dic
     np.cumsum(BYTE_CODE[data] * powers(_BASE, n), out=sums[1:])
     h = mix((sums[ends] - sums[starts]) * powers(_BASE_INV, n + 1)[starts] + (ends - starts).astype(np.uint64))
     kinds, first, inverse = np.unique(h, return_index=True, return_inverse=True)
-    fresh = [i for i, k in enumerate(kinds.tolist()) if k not in known]
-    if fresh:
-        pieces = [data[starts[first[i]] : ends[first[i]]].tobytes().decode("utf-8", "replace") for i in fresh]
-        columns = [[len(x) for x in encoder(v, folder).encode_ordinary_batch(pieces, num_threads=1)] for v in names]
-        for i, counts in zip(fresh, zip(*columns, strict=True), strict=True):
-            known[int(kinds[i])] = counts
+    fresh = np.array([i for i, k in enumerate(kinds.tolist()) if k not in known], dtype=np.int64)
+    if len(fresh):
+        s, e = starts[first[fresh]], ends[first[fresh]]
+        # a piece that opens a row, or that ends in what might be blank, could join its neighbour: it is encoded alone
+        alone = ~(opens_blank(data, s) & (_PLAIN[data[e - 1]] | two[e - 1]))
+        columns = [_piece_counts(data, s, e, alone, encoder(v, folder), lengths(v, folder)) for v in names]
+        for k, counts in zip(kinds[fresh].tolist(), zip(*columns, strict=True), strict=True):
+            known[k] = counts
     table_ = np.array([known[k] for k in kinds.tolist()], dtype=np.int64)
     for j in range(len(names)):
         out[:, j] = np.bincount(row, weights=table_[inverse, j], minlength=len(out)).astype(np.int64)
