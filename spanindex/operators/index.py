@@ -263,7 +263,8 @@ def build(iv: DataFrame, path: str | None = None, kind: str = "heap", m: int = 1
     """
     spark = iv.sparkSession
     path = (path or store.fresh_path(spark, "index")).rstrip("/")
-    b = store.write_sorted(tree.boundary(iv), f"{path}/boundary", ["key", "other"], partition_by="side")
+    # an interval is its whole triple: repeated rows are one, so the shuffle-free plans need no distinct
+    b = store.write_sorted(tree.boundary(iv.select(*HITS).distinct()), f"{path}/boundary", ["key", "other"], partition_by="side")
     b = b.select("side", "key", "item_id", "other")
     slotted = b
     if granule:
