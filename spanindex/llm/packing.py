@@ -116,7 +116,7 @@ def pack(docs: DataFrame, buckets: int = 16, token_budget: int = 65536, workspac
         "n_tokens",
         "bucket",
         "bucket_len",
-        F.floor(rank / room).cast("bigint").alias("batch_id"),
+        F.when(F.col("bucket") >= 0, F.floor(rank / room)).cast("bigint").alias("batch_id"),
         F.when(F.col("bucket") >= 0, F.pmod(rank, room)).cast("bigint").alias("slot"),
     )
 
