@@ -242,6 +242,17 @@ for _set, _qs in SETS.items():
             continue
         _key = f"isect_{_via}" if _set == "narrow" else f"isect_{_via}_{_set}"
         add(_key, f"WITH {_qs.sql()} {ANSWER}")(lambda s, d, q=_qs, v=_via: (i := index_of(s, d, q.fixture)).intersect(*q.bounds(i), via=v))
+
+
+def _by_sql(s: SparkSession, i: ix.Index, a, b, view: str) -> DataFrame:
+    i.boundary.where("side = 'R'").select("item_id", F.col("key").alias("lo"), F.col("other").alias("hi")).createOrReplaceTempView(view)
+    return baselines.sql_scan(s, view, a, b)
+
+
+for _set, _qs in STABS.items():
+    add("stab_sql" if _set == "events" else f"stab_sql_{_set}", f"WITH {_qs.sql()} {ANSWER}")(lambda s, d, q=_qs, n=_set: (i := index_of(s, d, q.fixture)) and _by_sql(s, i, *q.bounds(i), f"span_stab_{n}"))
+for _set, _qs in SETS.items():
+    add("isect_sql" if _set == "narrow" else f"isect_sql_{_set}", f"WITH {_qs.sql()} {ANSWER}")(lambda s, d, q=_qs, n=_set: (i := index_of(s, d, q.fixture)) and _by_sql(s, i, *q.bounds(i), f"span_isect_{n}"))
 for _set in ("narrow", "wide", "orders7", "ship"):
     for _at in ("mid", "right"):
         _qs = SETS[_set]
@@ -284,14 +295,7 @@ for _name, _sel in (("skew2", (2, 100)), ("skew25", (25, 100)), ("skew75", (75,
         add(f"batch_isect_{_name}_{_via}", f"WITH {_iv('event_skew')}, {workload.calibrated_sql(_sel)} {_PER}")(lambda s, d, x=_sel, v=_via: (lambda i: _counts(batch.intersect(i, workload.calibrated(i, x), v)))(index_of(s, d, "event_skew")))
 add("base_theta", f"{_TRACE['narrow']} SELECT qid, item_id, lo, hi FROM queries, iv WHERE lo <= b AND hi >= a")(lambda s, d: batch.theta(fixtures.event_versions(s, d), F.broadcast(_trace(s, d, WIDTHS["narrow"]))))
 add("query_selectivity", f"{_TRACE['narrow']}, c AS ({_PER}) SELECT qid, n, (SELECT count(*) FROM (SELECT DISTINCT item_id, lo, hi FROM iv)) AS n_all FROM c")(lambda s, d: (lambda i: _counts(batch.intersect(i, _trace(s, d, WIDTHS["narrow"]))).crossJoin(F.broadcast(fixtures.event_versions(s, d).distinct().agg(F.count("*").alias("n_all")))))(index_of(s, d, "event_versions")))
-add("overlap_pairs", f"WITH {_iv('order_versions')}, few AS (SELECT * FROM iv WHERE hi - lo <= 7) SELECT x.item_id AS id_a, y.item_id AS id_b FROM few x JOIN few y ON x.item_id < y.item_id AND x.lo <= y.hi AND y.lo <= x.hi")(lambda s, d: _short_pairs(s, d))
-
-
-def _short_pairs(s: SparkSession, d: str) -> DataFrame:
-    iv = fixtures.order_versions(s, d).where("hi - lo <= 7")
-    i = _once(s, d, ("index", "short_orders"), lambda: ix.build(iv))
-    return batch.overlap_pairs(i, iv)
-
+add("overlap_pairs", f"WITH {_iv('sessions')} SELECT x.item_id AS id_a, y.item_id AS id_b FROM iv x JOIN iv y ON x.item_id < y.item_id AND x.lo <= y.hi AND y.lo <= x.hi")(lambda s, d: batch.overlap_pairs(index_of(s, d, "sessions"), fixtures.user_sessions(s, d)))
 
 # -- updates
 
