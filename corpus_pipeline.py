@@ -16,6 +16,9 @@ from pyspark.sql import DataFrame, SparkSession
 from spanindex.llm import decontaminate, linededup, nearjoin, packing, quality
 from spanindex.llm.store import Workspace, ship, table
 
+#: Bytes from which lines within two edits are repeats; shorter ones that are so close are mostly different words (figures in the README).
+MIN_NEAR = 16
+
 
 def quality_filter(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents whose perplexity is within the trusted range of their language."""
@@ -24,9 +27,9 @@ def quality_filter(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 
 def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents without repeated lines."""
+    """Documents without repeated lines: every line that isn't blank is compared, from MIN_NEAR bytes on also for near repeats."""
     ship(spark)
-    return linededup.drop_lines(docs)
+    return linededup.drop_lines(docs, min_exact=1, min_near=MIN_NEAR)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
