@@ -1,6 +1,6 @@
 """Quality filter: interpolated modified Kneser-Ney model over UTF-8 bytes, perplexity quantiles by language.
 
-The model is trained on all trusted documents (every label row of a document says quality 1).  Byte n-grams are packed into one integer each, so
+The model is trained on all trusted documents (every label row of a document says quality 1, none toxic 1).  Byte n-grams are packed into one integer each, so
 counts are exact; tasks count locally, and count tables of every order are built by sums and joins that Spark shards on
 the packed n-gram.  A document's perplexity is exp of its mean negative log probability per byte, contexts at its start filled with line feeds.  A document is
 kept if its perplexity is at most the ``quantile`` of the trusted documents' perplexities in its language; for these thresholds each half of the
@@ -51,7 +51,9 @@ def packed_grams(texts: pa.Array, order: int) -> tuple[np.ndarray, np.ndarray]:
 
 
 def trusted_ids(labels: DataFrame) -> DataFrame:
-    return labels.where("doc_id is not null").groupBy("doc_id").agg(F.min("quality").alias("q"), F.count("quality").alias("n")).where("q = 1 and n > 0").select("doc_id")
+    """Documents whose label rows all say quality 1 and none toxic 1; a null toxic says nothing."""
+    toxic = F.max(F.coalesce((F.col("toxic") == 1).cast("int"), F.lit(0))).alias("toxic")
+    return labels.where("doc_id is not null").groupBy("doc_id").agg(F.min("quality").alias("q"), F.count("quality").alias("n"), toxic).where("q = 1 and n > 0 and toxic = 0").select("doc_id")
 
 
 def _with_trust(docs: DataFrame, labels: DataFrame) -> DataFrame:

@@ -1,7 +1,7 @@
 """What the review of round 1 found cut short: short lines, toxic labels, near copies, full lists, rows without their own id."""
 
 import corpus_pipeline
-from spanindex.llm import linededup
+from spanindex.llm import linededup, quality
 from spanindex.llm.store import table
 
 from .test_operators import SMALL, brute_repeats
@@ -18,3 +18,9 @@ def test_short_lines_are_brute_force(spark):
     n = corpus_pipeline.MIN_NEAR
     got = {(r["doc_id"], r["line_no"]): r["reason"] for r in linededup.repeats(docs, min_exact=1, min_near=n).collect()}
     assert got == brute_repeats([tuple(r) for r in docs.where("text is not null").collect()], min_exact=1, min_near=n)
+
+
+def test_toxic_documents_are_not_trusted(spark):
+    rows = [(1, 1, 0), (2, 1, 1), (3, 1, None), (4, 1, 0), (4, 1, 1), (5, 0, 0), (6, None, 0), (None, 1, 0)]
+    labels = spark.createDataFrame(rows, "doc_id bigint, quality int, toxic int")
+    assert sorted(r[0] for r in quality.trusted_ids(labels).collect()) == [1, 3]
