@@ -18,6 +18,8 @@ from spanindex.llm.store import Workspace, ship, table
 
 #: Bytes from which lines within two edits are repeats; shorter ones that are so close are mostly different words (figures in the README).
 MIN_NEAR = 16
+#: Jaccard of 3-grams, in per cent, from which documents are near copies: in the gap between those and unrelated texts (figures in the README).
+NEAR_PERCENT = 50
 
 
 def quality_filter(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -35,7 +37,7 @@ def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document, the one with the least id, of each group of similar ones."""
     ship(spark)
-    return nearjoin.keep_one(docs)
+    return nearjoin.keep_one(docs, percent=NEAR_PERCENT)
 
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -1,7 +1,7 @@
 """What the review of round 1 found cut short: short lines, toxic labels, near copies, full lists, rows without their own id."""
 
 import corpus_pipeline
-from spanindex.llm import linededup, quality
+from spanindex.llm import decontaminate, linededup, quality
 from spanindex.llm.store import table
 
 from .test_operators import SMALL, brute_repeats
@@ -24,3 +24,10 @@ def test_toxic_documents_are_not_trusted(spark):
     rows = [(1, 1, 0), (2, 1, 1), (3, 1, None), (4, 1, 0), (4, 1, 1), (5, 0, 0), (6, None, 0), (None, 1, 0)]
     labels = spark.createDataFrame(rows, "doc_id bigint, quality int, toxic int")
     assert sorted(r[0] for r in quality.trusted_ids(labels).collect()) == [1, 3]
+
+
+def test_pipeline_finds_edited_copies(spark):
+    words = [f"w{i}" for i in range(60)]
+    edited = [f"x{i}" if i % 12 == 5 else w for i, w in enumerate(words)]  # Jaccard of 3-grams 43 / 73
+    docs = spark.createDataFrame([(1, " ".join(words)), (2, " ".join(edited)), (3, " ".join(words[:20] + [f"y{i}" for i in range(40)]))], "doc_id bigint, text string")
+    assert sorted(r[0] for r in corpus_pipeline.near_duplicates(spark, docs, SMALL).select("doc_id").collect()) == [1, 3]
