@@ -31,3 +31,13 @@ def test_pipeline_finds_edited_copies(spark):
     edited = [f"x{i}" if i % 12 == 5 else w for i, w in enumerate(words)]  # Jaccard of 3-grams 43 / 73
     docs = spark.createDataFrame([(1, " ".join(words)), (2, " ".join(edited)), (3, " ".join(words[:20] + [f"y{i}" for i in range(40)]))], "doc_id bigint, text string")
     assert sorted(r[0] for r in corpus_pipeline.near_duplicates(spark, docs, SMALL).select("doc_id").collect()) == [1, 3]
+
+
+def test_large_benchmarks_judge_each_row(spark):
+    passage = "one two three four five six seven eight"
+    bench = spark.createDataFrame([(1, passage)], "item_id bigint, text string")
+    rows = [(None, f"x {passage} y", 1), (None, "clean", 5), (1, f"É {passage.upper()} z", 2), (1, "clean too", 9), (2, passage, 3), (3, None, None)]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, n_chars int")
+    for mode in ("document", "spans"):
+        want, got = (sorted(map(repr, decontaminate.clean(docs, bench, mode=mode, max_broadcast_ids=limit).collect())) for limit in (4_000_000, 0))
+        assert got == want and len(got) == (3 if mode == "document" else 5)
