@@ -12,8 +12,8 @@ sorted:
    diversity has none either.
 3. Intervals.  The starts of a window go, with their regions' tokens, to the group of the least document that has the
    window.  There a suffix array (prefix doubling) with longest common prefixes is built, and a stack scan over it closes
-   the common-prefix intervals; each one that is left-diverse is a maximal repeat, put out as a node of the interval tree
-   with all occurrences.
+   the common-prefix intervals; each one that is left-diverse is a maximal repeat: a node of the interval tree, and a
+   stretch of the put out suffix array that holds all its occurrences.
 
 Defined results
   * null, empty or short text (below min_tokens), null doc_id: no repeats;
@@ -36,7 +36,7 @@ from .store import Workspace, partitions, table
 from .textcore import U64, Tokens, mix, row_of, signed, steps, window_hashes
 
 MIN_TOKENS = 50
-NAMES = ["doc_id", "start", "n_tokens", "n_occurrences", "parent_doc", "parent_start", "parent_tokens", "doc_ids", "starts"]
+NAMES = ["family", "place", "doc_id", "start", "n_tokens", "n_occurrences", "repeats"]
 ANCHOR = {"h": "u8", "doc": "i8", "pos": "i4"}
 START = {"h": "u8", "left": "u4", "doc": "i8", "region": "i4", "pos": "i4"}
 SHARD_ENTRIES = 2_000_000
@@ -218,53 +218,48 @@ def common_prefix(levels: list[np.ndarray], row_end: np.ndarray, a: np.ndarray,
     return got
 
 
-def closed_intervals(lcp: np.ndarray, left: np.ndarray, order: np.ndarray, least: int) -> tuple[list[tuple[int, int, int, int]], list[int], list[int]]:
-    """Stack scan for the left-diverse common-prefix intervals of length ``least`` or more.
+def closed_intervals(lcp: np.ndarray, left: np.ndarray, least: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Stack scan for the left-diverse common-prefix intervals of length ``least`` or more: the length, first entry, number of entries and
 
-    lcp[i] belongs to entries i - 1 and i; order[i] ranks the entries' occurrences.  A left value of 0 (a document's
-    start) differs from everything, itself included.  Returns the intervals as (length, number of entries, least entry,
-    parent interval or -1), and flat lists of which interval holds which entry: an entry belongs to the
-    deepest interval around it, and an interval also to its parent, by its least entry.  So
-    the lists grow with the entries, however deep the intervals nest.
+    parent (or -1) of each, and for each entry the longest interval around it (or -1).  lcp[i] belongs to entries i - 1
+    and i.  A left value of 0 (a document's start) differs from everything, itself included.
     """
     mixed = -1
     depth: list[int] = []
     first: list[int] = []
     kind: list[int] = []  # the left value that all entries share so far, or mixed
-    found: list[list[int]] = []
-    holder: list[int] = []
-    held: list[int] = []
-    pending: list[tuple[int, int, int]] = []  # position, entry, interval that it stands for or -1
-    lefts, ranks = left.tolist(), order.tolist()
+    found: list[tuple[int, int, int]] = []
+    parent: list[int] = []
+    longest = [-1] * len(left)
+    loose: list[int] = []  # intervals whose parent is still open
+    bare: list[int] = []  # entries that no interval holds yet
+    lefts = left.tolist()
     for i, now in enumerate([*lcp[1:].tolist(), 0]):
-        pending.append((i, i, -1))
-        entry, begin = lefts[i], i
-        while depth and depth[-1] > now:
+        begin, entry = i, lefts[i]
+        bare.append(i)
+        while depth and depth[-1] >= now:
             d, s, k = depth.pop(), first.pop(), kind.pop()
-            k = k if k == entry and k > 0 else mixed
-            if k == mixed:
-                me, best = len(found), -1
-                while pending and pending[-1][0] >= s:
-                    _, e, child = pending.pop()
-                    holder.append(me)
-                    held.append(e)
-                    if child >= 0:
-                        found[child][3] = me
-                    if best < 0 or ranks[e] < ranks[best]:
-                        best = e
-                found.append([d, i - s + 1, best, -1])
-                pending.append((s, best, me))
-            entry, begin = k, s
+            begin, entry = s, k if k == entry and k > 0 else mixed
+            if d == now:
+                break
+            if entry == mixed:
+                me = len(found)
+                found.append((d, s, i - s + 1))
+                parent.append(-1)
+                while bare and bare[-1] >= s:
+                    longest[bare.pop()] = me
+                while loose and found[loose[-1]][1] >= s:
+                    parent[loose.pop()] = me
+                loose.append(me)
         if now >= least:
-            if depth and depth[-1] == now:
-                kind[-1] = kind[-1] if kind[-1] == entry and entry > 0 else mixed
-            else:
-                depth.append(now)
-                first.append(begin)
-                kind.append(entry)
-        elif not depth:
-            pending.clear()
-    return [tuple(f) for f in found], holder, held
+            depth.append(now)
+            first.append(begin)
+            kind.append(entry)
+        else:
+            bare.clear()
+            loose.clear()
+    length, begins, sizes = np.array(found, dtype=np.int64).reshape(-1, 3).T
+    return length, begins, sizes, np.array(parent, dtype=np.int64), np.array(longest, dtype=np.int64)
 
 
 def _intervals(min_tokens: int):
@@ -276,39 +271,28 @@ def _intervals(min_tokens: int):
         row_end = np.repeat(offsets[1:], np.diff(offsets))
         base = {k: int(o) - k[1] for k, o in zip(names, offsets[:-1].tolist(), strict=True)}
         t = pa.Table.from_batches(refs)
-        doc, region, pos, left = (t[c].to_numpy() for c in ("a", "region", "pos", "left"))
+        doc, region, pos, left, window = (t[c].to_numpy() for c in ("a", "region", "pos", "left", "window"))
         kinds, inverse = np.unique(np.stack([doc, region]), axis=1, return_inverse=True)
         shift = np.array([base[int(d), int(r)] for d, r in kinds.T])
         place = pos + shift[inverse.ravel()]
-        order = np.argsort(levels[-1][place], kind="stable")
-        doc, pos, left, place = doc[order], pos[order], left[order], place[order]
+        # entries of one window stand together in the suffix array; by window first, they are numbered within it
+        order = np.lexsort((levels[-1][place], window))
+        doc, pos, left, place, window = doc[order], pos[order], left[order], place[order], window[order]
         lcp = np.zeros(len(place), dtype=np.int64)
-        lcp[1:] = common_prefix(levels, row_end, place[:-1], place[1:])
-        rank = np.empty(len(doc), dtype=np.int64)
-        rank[np.lexsort((pos, doc))] = np.arange(len(doc))
-        found, holder, held = closed_intervals(lcp, left, rank, min_tokens)
-        if not found:
+        lcp[1:] = np.where(window[1:] == window[:-1], common_prefix(levels, row_end, place[:-1], place[1:]), 0)
+        length, first, n, parent, longest = closed_intervals(lcp, left, min_tokens)
+        held = np.flatnonzero(longest >= 0)
+        if not len(held):
             return None
-        size, n, least, parent = (np.array(c, dtype=np.int64) for c in zip(*found, strict=True))
-        holder_at, held_at = np.array(holder), np.array(held)
-        by = np.lexsort((rank[held_at], holder_at))
-        cuts = np.searchsorted(holder_at[by], np.arange(len(found) + 1)).astype(np.int32)
-        at = held_at[by]
-        none = parent < 0
-        up = least[np.maximum(parent, 0)]
-        return pa.record_batch(
-            [
-                pa.array(doc[least]),
-                pa.array(pos[least].astype(np.int32)),
-                pa.array(size),
-                pa.array(n),
-                pa.array(doc[up], mask=none),
-                pa.array(pos[up].astype(np.int32), mask=none),
-                pa.array(size[np.maximum(parent, 0)], mask=none),
-                *(pa.ListArray.from_arrays(pa.array(cuts), pa.array(c)) for c in (doc[at], pos[at].astype(np.int32))),
-            ],
-            names=NAMES,
-        )
+        starts, sizes = runs(window)
+        number = np.arange(len(window)) - np.repeat(starts, sizes)
+        by = np.lexsort((-n, first))
+        above = np.where(parent >= 0, length[np.maximum(parent, 0)], 0)[by]
+        of_entry = np.searchsorted(first[by], np.r_[held, len(window)])
+        node = pa.StructArray.from_arrays([pa.array(length[by].astype(np.int32)), pa.array(n[by].astype(np.int32)), pa.array(above.astype(np.int32), mask=above == 0)], names=["n_tokens", "n_occurrences", "parent_tokens"])
+        best = longest[held]
+        cols = [window[held], number[held].astype(np.int32), doc[held], pos[held].astype(np.int32), length[best].astype(np.int32), n[best].astype(np.int32)]
+        return pa.record_batch([*map(pa.array, cols), pa.ListArray.from_arrays(pa.array(of_entry.astype(np.int32)), node)], names=NAMES)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         regions: dict[tuple[int, int], bytes] = {}
@@ -333,7 +317,7 @@ def _intervals(min_tokens: int):
                         size += len(blob) // 4
                 some = part.filter(is_ref)
                 if some.num_rows:
-                    refs.append(some.select(["a", "region", "pos", "left"]))
+                    refs.append(some.select(["a", "region", "pos", "left", "window"]))
         if refs:
             got = solve(regions, refs)
             if got:
@@ -343,11 +327,14 @@ def _intervals(min_tokens: int):
 
 
 def maximal_repeats(docs: DataFrame, min_tokens: int = MIN_TOKENS, workspace: Workspace | None = None) -> DataFrame:
-    """One row for each maximal repeat, named by its first occurrence (doc_id, start) and length n_tokens; starts are token numbers from 0.
-
-    n_occurrences counts all occurrences.  doc_ids and starts list them, but what a longer repeat within the same window
-    lists already stands there only by its first occurrence; the longer repeat names this one as its parent.  So every occurrence is
-    listed and the output stays linear in them, where nested lists would be quadratic (``occurrences`` spells them out).
+    """A row for each occurrence of maximal repeats: doc_id and start (token number from 0), with the length and the number of
+
+    occurrences of the longest repeat there.  Occurrences with the same first min_tokens tokens are a family, in which place
+    numbers them in suffix order, so that those of any repeat stand one after another.  ``repeats`` has the maximal repeats whose
+    list of occurrences begins at this row: one of n_occurrences k has this row and the k - 1 next places of the family, all of them;
+    parent_tokens is the length of the repeat around it in the interval tree, null for none.  Thus every repeat has all its
+    occurrences, nested repeats share their rows, and the output grows with the occurrences; one list for each repeat would be
+    quadratic in groups of near copies.  ``groups`` and ``occurrences`` are these views.
     """
     spark = docs.sparkSession
     ws = workspace or Workspace(spark, "repeats")
@@ -366,28 +353,23 @@ def maximal_repeats(docs: DataFrame, min_tokens: int = MIN_TOKENS, workspace: Wo
     split = starts.join(owners, "owner").withColumn("part", F.pmod("window", F.col("n_parts")).cast("int"))
     wanted = split.select("owner", "part", "doc_id", "region").distinct()
     none = F.lit(None)
-    region_rows = wanted.join(regions.dropDuplicates(["doc_id", "region"]), ["doc_id", "region"]).select("owner", "part", F.col("doc_id").alias("a"), "region", none.cast("int").alias("pos"), none.cast("bigint").alias("left"), "tokens")
-    ref_rows = split.select("owner", "part", F.col("doc_id").alias("a"), "region", "pos", "left", none.cast("binary").alias("tokens"))
+    region_rows = wanted.join(regions.dropDuplicates(["doc_id", "region"]), ["doc_id", "region"]).select("owner", "part", F.col("doc_id").alias("a"), "region", none.cast("int").alias("pos"), none.cast("bigint").alias("left"), none.cast("bigint").alias("window"), "tokens")
+    ref_rows = split.select("owner", "part", F.col("doc_id").alias("a"), "region", "pos", "left", "window", none.cast("binary").alias("tokens"))
     grouped = region_rows.unionByName(ref_rows).repartition("owner", "part").sortWithinPartitions("owner", "part")
-    schema = "doc_id bigint, start int, n_tokens bigint, n_occurrences bigint, parent_doc bigint, parent_start int, parent_tokens bigint, doc_ids array<bigint>, starts array<int>"
+    schema = "family bigint, place int, doc_id bigint, start int, n_tokens int, n_occurrences int, repeats array<struct<n_tokens: int, n_occurrences: int, parent_tokens: int>>"
     return grouped.mapInArrow(_intervals(min_tokens), schema)
 
 
-def occurrences(repeats: DataFrame, workspace: Workspace | None = None) -> DataFrame:
-    """doc_id, start, n_tokens (the repeat), at_doc, at_start: every occurrence of every repeat, spelled out.
+def groups(found: DataFrame) -> DataFrame:
+    """family, place, n_tokens, n_occurrences, parent_tokens: a row for each maximal repeat, the nodes of the interval trees."""
+    return found.select("family", "place", F.explode("repeats").alias("r")).select("family", "place", "r.*")
 
-    Adds to each interval what the intervals below it hold, level by level; the result can be quadratic in the input.
-    """
-    ws = workspace or Workspace(repeats.sparkSession, "occurrences")
-    key = ["doc_id", "start", "n_tokens"]
-    tree = repeats.select(*key, "parent_doc", "parent_start", "parent_tokens")
-    step = repeats.select(*key, F.explode(F.arrays_zip("doc_ids", "starts")).alias("o")).select(*key, F.col("o.doc_ids").alias("at_doc"), F.col("o.starts").alias("at_start"))
-    done, turn = step, 0
-    while True:
-        step = ws.save(step.join(tree, key).where("parent_doc is not null").select(F.col("parent_doc").alias("doc_id"), F.col("parent_start").alias("start"), F.col("parent_tokens").alias("n_tokens"), "at_doc", "at_start").distinct(), f"up{turn}")
-        if step.isEmpty():
-            return done.distinct()
-        done, turn = done.union(step), turn + 1
+
+def occurrences(found: DataFrame) -> DataFrame:
+    """family, place, n_tokens (a repeat), doc_id, start: every occurrence of every repeat, which can be quadratic in the input."""
+    at = F.explode(F.sequence("place", F.col("place") + F.col("n_occurrences") - 1)).alias("at")
+    listed = groups(found).select("family", "place", "n_tokens", at)
+    return listed.join(found.select("family", F.col("place").alias("at"), "doc_id", "start"), ["family", "at"]).drop("at")
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

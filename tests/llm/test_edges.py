@@ -61,7 +61,7 @@ def test_line_dedup(docs, nothing):
 
 def test_repeats(docs, nothing):
     found = repeats.maximal_repeats(docs, 50).collect()
-    assert {d for r in found for d in r["doc_ids"]} == {4, 5, 6}
+    assert {r["doc_id"] for r in found} == {4, 5, 6}
     assert repeats.maximal_repeats(nothing).count() == 0
 
 

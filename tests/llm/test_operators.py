@@ -127,11 +127,23 @@ def test_maximal_repeats(spark):
     ws = Workspace(spark, "test")
     found = ws.save(repeats.maximal_repeats(spark.createDataFrame(docs, "doc_id bigint, text string"), 8), "found")
     got = defaultdict(set)
-    for r in repeats.occurrences(found, ws).collect():
-        got[(r["doc_id"], r["start"], r["n_tokens"])].add((r["at_doc"], r["at_start"]))
+    for r in repeats.occurrences(found).collect():
+        got[(r["family"], r["place"], r["n_tokens"])].add((r["doc_id"], r["start"]))
     want = brute_maximal(docs, 8)
-    assert got == want
-    assert {(r["doc_id"], r["start"], r["n_tokens"]): r["n_occurrences"] for r in found.collect()} == {k: len(v) for k, v in want.items()}
+    lists = {(*min(v), k[2]): v for k, v in got.items()}
+    assert lists == want and len(lists) == len(got)
+    tree = repeats.groups(found).collect()
+    assert {(*min(got[r["family"], r["place"], r["n_tokens"]]), r["n_tokens"]): r["n_occurrences"] for r in tree} == {k: len(v) for k, v in want.items()}
+    around = {k: max((n for (d, i, n), v in want.items() if n < k[2] and v > want[k]), default=None) for k in want}
+    assert {(*min(got[r["family"], r["place"], r["n_tokens"]]), r["n_tokens"]): r["parent_tokens"] for r in tree} == around
+    # the rows themselves: every occurrence once, with the longest repeat there
+    longest = defaultdict(lambda: (0, 0))
+    for (_, _, n), v in want.items():
+        for at in v:
+            longest[at] = max(longest[at], (n, len(v)))
+    rows = found.collect()
+    assert {(r["doc_id"], r["start"]): (r["n_tokens"], r["n_occurrences"]) for r in rows} == longest and len(rows) == len(longest)
+    assert len({(r["family"], r["place"]) for r in rows}) == len(rows)
 
 
 # 3
