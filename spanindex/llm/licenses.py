@@ -2,8 +2,11 @@
 
 A unit of text - a whole document, or a whole line of one - is brought to a canonical form and
 its SHA-256 is looked up among the digests of known licence texts and notices;
-only entire units match.  Canonical form: lower case; copyright lines dropped;
-equivalent spellings unified; everything but letters and digits one blank.
+only entire units match.  Canonical form: lower case; copyright lines dropped - those
+that begin with a copyright sign (the one in brackets before a year), or with the word and a year, a
+sign or "by" after it, so that wrapped licence text that happens to begin a line with the word
+stays; equivalent spellings unified; everything but letters and digits one blank;
+"all rights reserved" dropped.
 
 Defined results
   * null, empty or blank text: no rows;
@@ -21,6 +24,7 @@ they are normalised.
 from __future__ import annotations
 
 import hashlib
+import os
 import re
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -74,6 +78,61 @@ required by applicable law or agreed to in writing, software distributed under t
 BASIS, WITHOUT WARRANTIES OR CONDITIONS OF ANY KIND, either express or implied. See the License for the specific language
 governing permissions and limitations under the License."""
 
+_BSD_2 = """Redistribution and use in source and binary forms, with or without modification, are permitted provided that the
+following conditions are met: 1. Redistributions of source code must retain the above copyright notice, this list of
+conditions and the following disclaimer. 2. Redistributions in binary form must reproduce the above copyright notice, this
+list of conditions and the following disclaimer in the documentation and/or other materials provided with the distribution.
+"""
+_BSD_3 = """3. Neither the name of the copyright holder nor the names of its contributors may be used to endorse or promote
+products derived from this software without specific prior written permission. """
+_BSD_END = """THIS SOFTWARE IS PROVIDED BY THE COPYRIGHT HOLDERS AND CONTRIBUTORS "AS IS" AND ANY EXPRESS OR IMPLIED WARRANTIES,
+INCLUDING, BUT NOT LIMITED TO, THE IMPLIED WARRANTIES OF MERCHANTABILITY AND FITNESS FOR A PARTICULAR PURPOSE ARE
+DISCLAIMED. IN NO EVENT SHALL THE COPYRIGHT HOLDER OR CONTRIBUTORS BE LIABLE FOR ANY DIRECT, INDIRECT, INCIDENTAL, SPECIAL,
+EXEMPLARY, OR CONSEQUENTIAL DAMAGES (INCLUDING, BUT NOT LIMITED TO, PROCUREMENT OF SUBSTITUTE GOODS OR SERVICES; LOSS OF
+USE, DATA, OR PROFITS; OR BUSINESS INTERRUPTION) HOWEVER CAUSED AND ON ANY THEORY OF LIABILITY, WHETHER IN CONTRACT, STRICT
+LIABILITY, OR TORT (INCLUDING NEGLIGENCE OR OTHERWISE) ARISING IN ANY WAY OUT OF THE USE OF THIS SOFTWARE, EVEN IF ADVISED
+OF THE POSSIBILITY OF SUCH DAMAGE."""
+_0BSD = """Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby
+granted. THE SOFTWARE IS PROVIDED "AS IS" AND THE AUTHOR DISCLAIMS ALL WARRANTIES WITH REGARD TO THIS SOFTWARE INCLUDING
+ALL IMPLIED WARRANTIES OF MERCHANTABILITY AND FITNESS. IN NO EVENT SHALL THE AUTHOR BE LIABLE FOR ANY SPECIAL, DIRECT,
+INDIRECT, OR CONSEQUENTIAL DAMAGES OR ANY DAMAGES WHATSOEVER RESULTING FROM LOSS OF USE, DATA OR PROFITS, WHETHER IN AN
+ACTION OF CONTRACT, NEGLIGENCE OR OTHER TORTIOUS ACTION, ARISING OUT OF OR IN CONNECTION WITH THE USE OR PERFORMANCE OF THIS
+SOFTWARE."""
+_UNLICENSE = """This is free and unencumbered software released into the public domain. Anyone is free to copy, modify, publish,
+use, compile, sell, or distribute this software, either in source code form or as a compiled binary, for any purpose,
+commercial or non-commercial, and by any means. In jurisdictions that recognize copyright laws, the author or authors of
+this software dedicate any and all copyright interest in the software to the public domain. We make this dedication for the
+benefit of the public at large and to the detriment of our heirs and successors. We intend this dedication to be an overt
+act of relinquishment in perpetuity of all present and future rights to this software under copyright law. THE SOFTWARE IS
+PROVIDED "AS IS", WITHOUT WARRANTY OF ANY KIND, EXPRESS OR IMPLIED, INCLUDING BUT NOT LIMITED TO THE WARRANTIES OF
+MERCHANTABILITY, FITNESS FOR A PARTICULAR PURPOSE AND NONINFRINGEMENT. IN NO EVENT SHALL THE AUTHORS BE LIABLE FOR ANY
+CLAIM, DAMAGES OR OTHER LIABILITY, WHETHER IN AN ACTION OF CONTRACT, TORT OR OTHERWISE, ARISING FROM, OUT OF OR IN
+CONNECTION WITH THE SOFTWARE OR THE USE OR OTHER DEALINGS IN THE SOFTWARE."""
+_BOOST = """Permission is hereby granted, free of charge, to any person or organization obtaining a copy of the software and
+accompanying documentation covered by this license (the "Software") to use, reproduce, display, distribute, execute, and
+transmit the Software, and to prepare derivative works of the Software, and to permit third-parties to whom the Software is
+furnished to do so, all subject to the following: The copyright notices in the Software and this entire statement, including
+the above license grant, this restriction and the following disclaimer, must be included in all copies of the Software, in
+whole or in part, and all derivative works of the Software, unless such copies or derivative works are solely in the form of
+machine-executable object code generated by a source language processor. THE SOFTWARE IS PROVIDED "AS IS", WITHOUT WARRANTY
+OF ANY KIND, EXPRESS OR IMPLIED, INCLUDING BUT NOT LIMITED TO THE WARRANTIES OF MERCHANTABILITY, FITNESS FOR A PARTICULAR
+PURPOSE, TITLE AND NON-INFRINGEMENT. IN NO EVENT SHALL THE COPYRIGHT HOLDERS OR ANYONE DISTRIBUTING THE SOFTWARE BE LIABLE
+FOR ANY DAMAGES OR OTHER LIABILITY, WHETHER IN CONTRACT, TORT OR OTHERWISE, ARISING FROM, OUT OF OR IN CONNECTION WITH THE
+SOFTWARE OR THE USE OR OTHER DEALINGS IN THE SOFTWARE."""
+_MPL_NOTICE = """This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0. If a copy of the MPL was
+not distributed with this file, You can obtain one at http://mozilla.org/MPL/2.0/."""
+
+
+def _gnu_notice(name: str, version: str, thing: str = "program") -> str:
+    """The notice that the GNU licences ask for at the start of each file."""
+    title = thing if thing == "program" else "library"
+    return f"""This {title} is free software: you can redistribute it and/or modify it under the terms of the GNU {name} as
+published by the Free Software Foundation, either version {version} of the License, or (at your option) any later version.
+This {title} is distributed in the hope that it will be useful, but WITHOUT ANY WARRANTY; without even the implied warranty
+of MERCHANTABILITY or FITNESS FOR A PARTICULAR PURPOSE. See the GNU {name} for more details. You should have received a copy
+of the GNU {name} along with this {title}. If not, see <http://www.gnu.org/licenses/>."""
+
+
 #: (licence id, entire text) pairs.
 KNOWN = (
     ("MIT", _MIT),
@@ -104,16 +163,81 @@ KNOWN = (
     ("CC-BY-4.0", "This work is licensed under a Creative Commons Attribution 4.0 International License."),
     ("CC-BY-SA-4.0", "Licensed under CC BY-SA 4.0."),
     ("CC0-1.0", "This work is dedicated to the public domain under CC0 1.0."),
+    ("BSD-2-Clause", _BSD_2 + _BSD_END),
+    ("BSD-2-Clause", "BSD 2-Clause License\n" + _BSD_2 + _BSD_END),
+    ("BSD-3-Clause", _BSD_2 + _BSD_3 + _BSD_END),
+    ("BSD-3-Clause", "BSD 3-Clause License\n" + _BSD_2 + _BSD_3 + _BSD_END),
+    ("0BSD", _0BSD),
+    ("0BSD", "BSD Zero Clause License\n" + _0BSD),
+    ("MIT-0", _MIT.replace(_MIT[_MIT.index(" subject to the following") : _MIT.index(" THE SOFTWARE IS")], "").replace("to do so,", "to do so.")),
+    ("Unlicense", _UNLICENSE),
+    ("Unlicense", _UNLICENSE + " For more information, please refer to <http://unlicense.org/>"),
+    ("Unlicense", _UNLICENSE + " For more information, please refer to <http://unlicense.org>"),
+    ("BSL-1.0", _BOOST),
+    ("BSL-1.0", "Boost Software License - Version 1.0 - August 17th, 2003\n" + _BOOST),
+    ("MPL-2.0", _MPL_NOTICE),
+    ("GPL-3.0", _gnu_notice("General Public License", "3")),
+    ("GPL-2.0", _gnu_notice("General Public License", "2")),
+    ("AGPL-3.0", _gnu_notice("Affero General Public License", "3")),
+    ("LGPL-3.0", _gnu_notice("Lesser General Public License", "3")),
+    ("LGPL-3.0", _gnu_notice("Lesser General Public License", "3", "library")),
+    ("LGPL-2.1", _gnu_notice("Lesser General Public License", "2.1", "library")),
+    ("AGPL-3.0", "SPDX-License-Identifier: AGPL-3.0-only"),
+    ("AGPL-3.0", "SPDX-License-Identifier: AGPL-3.0-or-later"),
+    ("GPL-3.0", "SPDX-License-Identifier: GPL-3.0-or-later"),
+    ("GPL-2.0", "SPDX-License-Identifier: GPL-2.0-or-later"),
+    ("LGPL-2.1", "SPDX-License-Identifier: LGPL-2.1-only"),
+    ("LGPL-2.1", "SPDX-License-Identifier: LGPL-2.1-or-later"),
+    ("LGPL-3.0", "SPDX-License-Identifier: LGPL-3.0-only"),
+    ("LGPL-3.0", "SPDX-License-Identifier: LGPL-3.0-or-later"),
+    ("BSD-2-Clause", "SPDX-License-Identifier: BSD-2-Clause"),
+    ("BSD-3-Clause", "SPDX-License-Identifier: BSD-3-Clause"),
+    ("MPL-2.0", "SPDX-License-Identifier: MPL-2.0"),
+    ("CC0-1.0", "SPDX-License-Identifier: CC0-1.0"),
+    ("Unlicense", "SPDX-License-Identifier: Unlicense"),
+    ("BSL-1.0", "SPDX-License-Identifier: BSL-1.0"),
     ("BSD-3-Clause", "Licensed under the BSD 3-Clause License."),
     ("BSD-2-Clause", "Licensed under the BSD 2-Clause License."),
     ("MPL-2.0", "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0."),
     ("Unlicense", "This is free and unencumbered software released into the public domain."),
 )
 
+#: (licence id, digest of the canonical form) of long texts: entire files, and without the instructions after the terms.
+DIGESTS: tuple[tuple[str, str], ...] = (
+    ("Apache-2.0", "37599287c15c2f2ec060c3c3b55bdf69e3bc7a8aeeb9cd57e18800088789538a"),
+    ("Apache-2.0", "95f35d79ea3bab75c250549d6a03cef242e0547d78c99e26fcede49936fb0184"),
+    ("Apache-2.0", "f45538b138cf9aea39fa205de037a0bede8305e68281650e7ab809a8b3ebb2f0"),
+    ("Artistic-1.0-Perl", "08f1dc258c8f9e175155356aa1dd0dead8cfdec586bc1bb4c8b1452699a91702"),
+    ("CC0-1.0", "96bdc7f63190fb4bd1ae584b890300ed7517d858b34c945642a3b9b2f1612a5f"),
+    ("GFDL-1.2", "94541e73869af10ab6bd68a29575eede324e54e7d5237e7386d12444f593af60"),
+    ("GFDL-1.3", "a92fdbaeafedd9cbeb812ebbded06ee07e3b1427c81cfc333e682109c594d826"),
+    ("GPL-1.0", "74d0cd23803c9754c36f6ca0e1af411b418ed6b6564e757472bf0d870a1b5d1b"),
+    ("GPL-1.0", "af30c0af27b90ec812acdb040f3dcc944a87cd893456690efe35063f39e3eeeb"),
+    ("GPL-1.0", "ec8a6b7d70e9f225b63d3962ed5b4721373f5535d7b967a06722b0d621f6892a"),
+    ("GPL-2.0", "1551b61aa183f987ecceedd8966ec1e9b2da3848f8862c2adedc0d82f41904ca"),
+    ("GPL-2.0", "331b500eb3c5ee796906547305df82fff4a35b3aa03c1d3ea84d32078292b2e6"),
+    ("GPL-2.0", "c67cc53030ae25fe2e2f0143b59060eca5ad89da8d2beca1445641234d29fc88"),
+    ("GPL-3.0", "092a7f3b82e6c22949b46388bca99e725b6e756f1c2b1e3f575447fbd44b6191"),
+    ("GPL-3.0", "ac6b52d57c0104e687039148f7b8e370e04c9bb5705bb786f8ef814eb65e8636"),
+    ("GPL-3.0", "eaab5d82fdcca441d83a1913bbf07e4de3a739e190578c0bffde24f84e93bb2a"),
+    ("LGPL-2.0", "430627da7218a92ab4a6d75d5140cdb70ee750be7a53f913299b37e0d1b0eea2"),
+    ("LGPL-2.0", "504542bce5421b0f5a7e63ddb55443ccb300b27a65ba6bfc1370fed16a3af260"),
+    ("LGPL-2.0", "61af4dcea4e412e8ccfb8877fd2762bd6d962f8d42a9fa2c06cf7b4613f2c908"),
+    ("LGPL-2.1", "48d2010e70a815a564f914b0c7c1e80d7a6843793348fed3684c957112fe0aa4"),
+    ("LGPL-2.1", "4d55922bdeafabde164d75448bbfb0b474bf952bbb541325364010900acd9891"),
+    ("LGPL-2.1", "bf2f0c6bf1c47b3b1e3cbedeefecddd1e7db21d1919858d45c2f918efaf426df"),
+    ("LGPL-3.0", "aae2b222477171fb64e298e7965e768a9a6f85320646b266c94399ac029d42be"),
+    ("MPL-1.1", "cbbde7eeab9b4d180dc00b34252f800e97fb1cddbab38ed8c0c73b956dc2cbf6"),
+    ("MPL-2.0", "f82071285728ca3ec7685ee9bc4acdae0b8267142a4d20b8f1805eabedb4a98a"),
+)
+
 # Plain ASCII classes, so that Python, Java and RE2 read them alike.
-_COPYRIGHT_LINE = r"(^|\n)[ \t]*(copyright|\(c\)|©|all rights reserved)[^\n]*"
+#: A line that begins, after comment marks, with ©, with (c) and a year, or with the word and has a year, a sign or "by" after it.
+_COPYRIGHT_LINE = r"(^|\n)[ \t#*/;-]*(copyright([^a-z\n][^\n]*)?((19|20)[0-9][0-9]|\(c\)|©|[ \t]by[ \t])|\(c\)[ \t]*(19|20)[0-9][0-9]|©)[^\n]*"
 _KEEP = r"[^0-9a-z\x80-\U0010ffff]+"
 _KEEP_JAVA = r"[^0-9a-z\x{80}-\x{10FFFF}]+"
+#: What goes with copyright lines, wherever it stands.
+_RESERVED = " all rights reserved "
 
 
 def canonical(text: str) -> str:
@@ -122,7 +246,7 @@ def canonical(text: str) -> str:
     t = " " + re.sub(_KEEP, " ", t).strip(" ") + " "
     for a, b in SPELLINGS:
         t = t.replace(f" {a} ", f" {b} ")
-    return t.strip(" ")
+    return t.replace(_RESERVED, " ").strip(" ")
 
 
 def canonical_column(c: Column) -> Column:
@@ -130,12 +254,14 @@ def canonical_column(c: Column) -> Column:
     t = F.concat(F.lit(" "), F.trim(F.regexp_replace(t, _KEEP_JAVA, " ")), F.lit(" "))
     for a, b in SPELLINGS:
         t = F.replace(t, F.lit(f" {a} "), F.lit(f" {b} "))
-    return F.trim(t)
+    return F.trim(F.replace(t, F.lit(_RESERVED), F.lit(" ")))
 
 
-def registry(known: tuple[tuple[str, str], ...] = KNOWN) -> list[tuple[str, str]]:
-    """Sorted (digest, licence id), one id a digest."""
+def registry(known: tuple[tuple[str, str], ...] = KNOWN, digests: tuple[tuple[str, str], ...] = DIGESTS) -> list[tuple[str, str]]:
+    """Sorted (digest, licence id), one id a digest; ``digests`` are of texts too long to carry, which have a marker word."""
     found: dict[str, str] = {}
+    for name, digest in digests:
+        found[digest] = min(name, found.get(digest, name))
     for name, text in known:
         form = canonical(text)
         if not any(m in form for m in MARKERS):
@@ -154,6 +280,15 @@ def _may_match(c: Column) -> Column:
     return hit
 
 
+def texts_of(folder: str) -> tuple[tuple[str, str], ...]:
+    """(file name without its ending, text) of every file of a folder of licence texts, to be given as ``known`` beside ``KNOWN``."""
+    found = []
+    for name in sorted(os.listdir(folder)):
+        with open(os.path.join(folder, name), encoding="utf-8", errors="replace") as f:
+            found.append((name.removesuffix(".txt"), f.read()))
+    return tuple(found)
+
+
 def scan(docs: DataFrame, known: tuple[tuple[str, str], ...] = KNOWN) -> DataFrame:
     """doc_id, unit ('document' or 'line'), line_no (0 for a document, else from 1), licence."""
     spark = docs.sparkSession
@@ -177,10 +312,11 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def oracle() -> str:
     values = ", ".join(f"('{d}', '{n}')" for d, n in registry())
-    t = r"regexp_replace(lower(t), '(^|\n)[ \t]*(copyright|\(c\)|©|all rights reserved)[^\n]*', '\1', 'g')"
+    t = rf"regexp_replace(lower(t), '{_COPYRIGHT_LINE}', '\1', 'g')"
     t = rf"' ' || trim(regexp_replace({t}, '[^0-9a-z\x{{80}}-\x{{10FFFF}}]+', ' ', 'g'), ' ') || ' '"
     for a, b in SPELLINGS:
         t = f"replace({t}, ' {a} ', ' {b} ')"
+    t = f"replace({t}, '{_RESERVED}', ' ')"
     return rf"""
 with known(digest, licence) as (values {values}),
 parts as (select doc_id, string_split(text, chr(10)) as p, text from documents),
