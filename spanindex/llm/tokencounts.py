@@ -2,8 +2,8 @@
 
 A batch holds signed rows: an insert adds a document's count, a delete takes it away, a revision does both.
 Batches are summed by group and committed under their id: a staged folder is renamed to its final name, which succeeds once, so
-applying a batch again changes nothing.  Totals are the sums of all committed deltas; folding merges committed batches into one
-without forgetting their ids.
+applying a batch again changes nothing.  Totals are the sums of all committed deltas; folding merges committed batches into a base, which a
+manifest names together with the ids in it.
 
 Token counts are those of byte-level BPE vocabularies (their folder is a parameter).  A vocabulary's pre-tokenizer never joins text
 across a blank that follows a non-blank, so text is cut there, and each distinct piece of a batch is encoded once.
@@ -18,7 +18,9 @@ Defined results
 from __future__ import annotations
 
 import base64
+import json
 import os
+import uuid
 from collections.abc import Iterator
 
 import numpy as np
@@ -149,22 +151,29 @@ class Rollup:
         self._at = jvm.org.apache.hadoop.fs.Path
         self._fs = self._at(self.path).getFileSystem(spark._jsc.hadoopConfiguration())
 
+    def _names(self, folder: str) -> list[str]:
+        at = self._at(f"{self.path}/{folder}")
+        return sorted(s.getPath().getName() for s in self._fs.listStatus(at)) if self._fs.exists(at) else []
+
+    def _manifest(self) -> dict:
+        """number, base (a folder of folded rows, or None) and the ids of the batches in it: the newest manifest that is whole."""
+        numbers = [int(n[:-5]) for n in self._names("manifests") if n.endswith(".json") and n[:-5].isdigit()]
+        if not numbers:
+            return {"number": 0, "base": None, "folded": []}
+        text = self.spark.read.text(f"{self.path}/manifests/{max(numbers):012d}.json", wholetext=True).first()[0]
+        return {"number": max(numbers), **json.loads(text)}
+
     def committed(self) -> list[str]:
         """Ids of all batches applied so far, those already folded among them."""
-        ids = set()
-        for folder in ("batches", "folded"):
-            at = self._at(f"{self.path}/{folder}")
-            if self._fs.exists(at):
-                ids |= {s.getPath().getName() for s in self._fs.listStatus(at)}
-        return sorted(ids)
+        return sorted({*self._names("batches"), *self._manifest()["folded"]})
 
     def apply(self, batch_id: str, rows: DataFrame) -> bool:
         """Commits a batch; False if it had been committed before, which then changes nothing."""
-        if not batch_id or "/" in batch_id or batch_id[0] in "._":
+        if not batch_id or "/" in batch_id or batch_id[0] in "._" or len(batch_id.encode()) > 200:
             raise ValueError(f"not usable as a batch id: {batch_id!r}")
         if batch_id in self.committed():
             return False
-        staged, final = self._at(f"{self.path}/staged/{batch_id}"), self._at(f"{self.path}/batches/{batch_id}")
+        staged, final = self._at(f"{self.path}/staged/{uuid.uuid4().hex}"), self._at(f"{self.path}/batches/{batch_id}")
         rows.groupBy(*GROUP).agg(F.sum("d_docs").alias("d_docs"), F.sum("d_tokens").alias("d_tokens")).write.mode("overwrite").parquet(staged.toString())
         self._fs.mkdirs(self._at(f"{self.path}/batches"))
         if self._fs.exists(final) or not self._fs.rename(staged, final):
@@ -172,31 +181,55 @@ class Rollup:
             return False
         return True
 
-    def _deltas(self) -> DataFrame:
-        found = [f"{self.path}/{f}/{i}" for f in ("batches", "base") if self._fs.exists(self._at(f"{self.path}/{f}")) for i in [s.getPath().getName() for s in self._fs.listStatus(self._at(f"{self.path}/{f}"))]]
+    def _deltas(self, manifest: dict) -> DataFrame:
+        """The base and all batches that it doesn't hold."""
+        folded = set(manifest["folded"])
+        found = [f"{self.path}/batches/{i}" for i in self._names("batches") if i not in folded]
+        found += [f"{self.path}/{manifest['base']}"] if manifest["base"] else []
         if not found:
             return self.spark.createDataFrame([], self.SCHEMA)
         return self.spark.read.schema(self.SCHEMA).parquet(*found)
 
     def totals(self) -> DataFrame:
-        sums = self._deltas().groupBy(*GROUP).agg(F.sum("d_docs").alias("n_docs"), F.sum("d_tokens").alias("n_tokens"))
+        sums = self._deltas(self._manifest()).groupBy(*GROUP).agg(F.sum("d_docs").alias("n_docs"), F.sum("d_tokens").alias("n_tokens"))
         return sums.where("n_docs != 0 or n_tokens != 0")
 
     def fold(self) -> None:
-        """Merges all committed batches into the base; a reader between the steps must not be running."""
-        ids = [s.getPath().getName() for s in self._fs.listStatus(self._at(f"{self.path}/batches"))] if self._fs.exists(self._at(f"{self.path}/batches")) else []
-        if not ids:
-            return
-        old = [s.getPath() for s in self._fs.listStatus(self._at(f"{self.path}/base"))] if self._fs.exists(self._at(f"{self.path}/base")) else []
-        name = "fold-" + "-".join(sorted(ids))[:60]
-        self._deltas().groupBy(*GROUP).agg(F.sum("d_docs").alias("d_docs"), F.sum("d_tokens").alias("d_tokens")).coalesce(1).write.mode("overwrite").parquet(f"{self.path}/staged/{name}")
-        self._fs.mkdirs(self._at(f"{self.path}/base"))
-        self._fs.rename(self._at(f"{self.path}/staged/{name}"), self._at(f"{self.path}/base/{name}"))
-        for i in ids:
-            self._fs.mkdirs(self._at(f"{self.path}/folded/{i}"))
+        """Merges all committed batches into a new base.
+
+        One rename publishes a manifest that names the base and the batches in it.  A crash before it leaves the old state, one after it the new
+        one: batches that a manifest lists are never read again, whether they are deleted yet or not.  One fold runs at a time; a reader that began
+        before a fold must have read its files before the next.
+        """
+        now = self._manifest()
+        ids = [i for i in self._names("batches") if i not in set(now["folded"])]
+        if ids:
+            base = f"bases/{uuid.uuid4().hex}"
+            self._deltas(now).groupBy(*GROUP).agg(F.sum("d_docs").alias("d_docs"), F.sum("d_tokens").alias("d_tokens")).coalesce(1).write.parquet(f"{self.path}/{base}")
+            self._publish({"base": base, "folded": sorted({*now["folded"], *ids})}, now["number"] + 1)
+        self._sweep()
+
+    def _publish(self, manifest: dict, number: int) -> None:
+        aside, final = self._at(f"{self.path}/staged/{uuid.uuid4().hex}.json"), self._at(f"{self.path}/manifests/{number:012d}.json")
+        out = self._fs.create(aside, True)
+        out.write(bytearray(json.dumps(manifest).encode()))
+        out.close()
+        self._fs.mkdirs(self._at(f"{self.path}/manifests"))
+        if self._fs.exists(final) or not self._fs.rename(aside, final):
+            raise OSError(f"another fold has published manifest {number}")
+
+    def _sweep(self) -> None:
+        """Deletes what the newest manifest has made useless, but for the base before it, which a reader may still hold."""
+        now = self._manifest()
+        for i in set(self._names("batches")) & set(now["folded"]):
             self._fs.delete(self._at(f"{self.path}/batches/{i}"), True)
-        for p in old:
-            self._fs.delete(p, True)
+        kept = {now["base"], *(json.loads(self.spark.read.text(f"{self.path}/manifests/{n:012d}.json", wholetext=True).first()[0])["base"] for n in [now["number"] - 1] if n > 0)}
+        for i in self._names("bases"):
+            if f"bases/{i}" not in kept:
+                self._fs.delete(self._at(f"{self.path}/bases/{i}"), True)
+        for n in self._names("manifests"):
+            if n[:-5].isdigit() and int(n[:-5]) < now["number"] - 1:
+                self._fs.delete(self._at(f"{self.path}/manifests/{n}"), True)
 
 
 def maintain(docs: DataFrame, rollup: Rollup, names: tuple[str, ...] = VOCABULARIES, folder: str = FOLDER) -> None:
