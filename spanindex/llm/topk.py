@@ -1,8 +1,9 @@
 """Exact top-k search, a block of documents at a time.
 
 Documents are scored by BM25 with integer impacts.  A forward index holds, for blocks of consecutive documents, each document's
-length and its counts of the query terms.  For every query a task orders its blocks by an upper bound - the sum of the block's largest
-impacts over the query's terms - and scores blocks through the index until the next bound falls below the k-th best score.  A first
+impacts of the query terms, and the largest impact of every term in the block.  For every query a task orders its blocks by an upper bound - the
+sum of the stored maxima over the query's terms - and scores blocks through the index until the next bound falls below the k-th best score;
+blocks that no query asks for are not decoded.  A first
 round that scores each task's most promising block of every query sets the thresholds at which the second round starts.
 
     idf = floor(1000 * ln(1 + (N - df + 0.5) / (df + 0.5)))
@@ -33,7 +34,8 @@ from .textcore import Tokens, signed, steps
 
 BLOCK_DOCS = 32
 K1, B = 1.2, 0.75
-INDEX = "docs binary, lengths binary, cuts binary, terms binary, counts binary"
+COUNTS = "docs binary, lengths binary, cuts binary, terms binary, counts binary"
+INDEX = {"docs": "i8", "cuts": "i4", "terms": "i4", "impacts": "i4", "top_terms": "i4", "top_impacts": "i4"}
 
 
 def _query_terms(queries: DataFrame, id_column: str) -> list[tuple[int, dict[int, int]]]:
@@ -59,7 +61,7 @@ def _groups(queries: list, limit: int) -> Iterator[list]:
         yield group
 
 
-def forward_index(docs: DataFrame, vocabulary) -> DataFrame:
+def counted_blocks(docs: DataFrame, vocabulary) -> DataFrame:
     """One row a block: doc ids, lengths, and each document's (term, count) entries between cuts."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -83,7 +85,7 @@ def forward_index(docs: DataFrame, vocabulary) -> DataFrame:
                     out.append((ids[a:b].tobytes(), lengths[a:b].tobytes(), (cuts - s).astype("i4").tobytes(), term[s:e].astype("i4").tobytes(), count[s:e].astype("i4").tobytes()))
                 yield pa.record_batch([pa.array(c, pa.binary()) for c in zip(*out, strict=True)], names=["docs", "lengths", "cuts", "terms", "counts"])
 
-    return docs.mapInArrow(run, INDEX)
+    return docs.mapInArrow(run, COUNTS)
 
 
 def _statistics(index: DataFrame, n_terms: int) -> tuple[int, int, np.ndarray]:
@@ -109,26 +111,55 @@ def _statistics(index: DataFrame, n_terms: int) -> tuple[int, int, np.ndarray]:
     return n, total, df
 
 
+def forward_index(blocks: DataFrame, idf: np.ndarray, average: float) -> DataFrame:
+    """Counted blocks with impacts in the place of counts and lengths, and the largest impact of each term."""
+    shared = blocks.sparkSession.sparkContext.broadcast(idf)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        idf = shared.value
+        for batch in batches:
+            out = []
+            for row in zip(*batch.columns, strict=True):
+                docs, lengths, cuts, terms, counts = (np.frombuffer(v.as_buffer(), t) for v, t in zip(row, ("i8", "i4", "i4", "i4", "i4"), strict=True))
+                tf = counts.astype(np.float64)
+                norm = K1 * ((1 - B) + B * np.repeat(lengths, np.diff(cuts)) / average)
+                impact = np.floor(idf[terms] * tf * (K1 + 1) / (tf + norm)).astype("i4")
+                order = np.argsort(terms, kind="stable")
+                starts = np.flatnonzero(np.diff(terms[order], prepend=-1))
+                top = np.maximum.reduceat(impact[order], starts).astype("i4") if len(starts) else impact[:0]
+                out.append((docs.tobytes(), cuts.tobytes(), terms.tobytes(), impact.tobytes(), terms[order][starts].tobytes(), top.tobytes()))
+            yield pa.record_batch([pa.array(c, pa.binary()) for c in zip(*out, strict=True)] if out else [pa.array([], pa.binary())] * len(INDEX), names=list(INDEX))
+
+    return blocks.mapInArrow(run, ", ".join(f"{c} binary" for c in INDEX))
+
+
+def sparse_weights(group: list, terms: np.ndarray) -> dict[str, np.ndarray]:
+    """The queries' terms and occurrences, a slice of the arrays each, and the queries of each term, likewise."""
+    at = [np.searchsorted(terms, np.array(list(t), dtype=np.int64)) for _, t in group]
+    occurs = np.concatenate([np.array(list(t.values()), dtype=np.int64) for _, t in group])
+    query = np.repeat(np.arange(len(group)), [len(x) for x in at])
+    term = np.concatenate(at)
+    by = np.argsort(term, kind="stable")
+    return {"query_cuts": np.r_[0, np.cumsum([len(x) for x in at])], "query_terms": term, "query_occurs": occurs, "term_cuts": np.searchsorted(term[by], np.arange(len(terms) + 1)), "term_queries": query[by], "term_occurs": occurs[by]}
+
+
 class _Task:
-    """Scores blocks of one task; keeps the k best documents of every query."""
+    """Scores blocks of one task; keeps the k best documents of every query.  ``scored`` of ``offered`` (block, query) pairs were scored."""
 
     def __init__(self, shared: dict, k: int) -> None:
         self.k, self.s = k, shared
-        self.weights = shared["weights"]  # terms x queries, occurrences in the query
-        self.best: list[dict[int, int]] = [{} for _ in range(self.weights.shape[1])]
+        self.n_queries = len(shared["query_cuts"]) - 1
+        self.occurs = np.zeros(len(shared["term_cuts"]) - 1, dtype=np.int64)  # of the query at hand
+        self.best: list[dict[int, int]] = [{} for _ in range(self.n_queries)]
         self.floor = shared["floors"].copy()
-        self.scored = 0
-
-    def _block(self, row) -> tuple:
-        ids, lengths, cuts, terms, counts = (np.frombuffer(v.as_buffer(), t) for v, t in zip(row, ("i8", "i4", "i4", "i4", "i4"), strict=True))
-        owner = np.repeat(np.arange(len(ids)), np.diff(cuts))
-        tf = counts.astype(np.float64)
-        norm = K1 * ((1 - B) + B * lengths[owner] / self.s["average"])
-        return ids, owner, terms, np.floor(self.s["idf"][terms] * tf * (K1 + 1) / (tf + norm))
+        self.scored = self.offered = 0
 
     def _score(self, block: tuple, q: int) -> None:
         ids, owner, terms, impact = block
-        score = np.bincount(owner, weights=impact * self.weights[terms, q], minlength=len(ids)).astype(np.int64)
+        own = slice(*self.s["query_cuts"][q : q + 2])
+        self.occurs[self.s["query_terms"][own]] = self.s["query_occurs"][own]
+        score = np.bincount(owner, weights=impact * self.occurs[terms], minlength=len(ids)).astype(np.int64)
+        self.occurs[self.s["query_terms"][own]] = 0
         self.scored += 1
         best = self.best[q]
         for i in np.flatnonzero((score >= self.floor[q]) & (score > 0)).tolist():
@@ -142,17 +173,34 @@ class _Task:
         elif len(best) == self.k:
             self.floor[q] = max(self.floor[q], min(best.values()))
 
-    def take(self, rows: list, first_only: bool) -> None:
-        blocks = [self._block(r) for r in rows]
-        largest = np.zeros((len(blocks), self.weights.shape[0]))
-        for i, (_, _, terms, impact) in enumerate(blocks):
-            np.maximum.at(largest[i], terms, impact)
-        bounds = largest @ self.weights
-        for q in range(bounds.shape[1]):
+    def _bounds(self, rows: list[dict]) -> np.ndarray:
+        """Upper bound of each block's scores (rows) for each query (columns)."""
+        terms = [np.frombuffer(r["top_terms"].as_buffer(), "i4") for r in rows]
+        tops = np.concatenate([np.frombuffer(r["top_impacts"].as_buffer(), "i4") for r in rows]).astype(np.float64)
+        block = np.repeat(np.arange(len(rows)), [len(t) for t in terms])
+        term = np.concatenate(terms)
+        begin, n = self.s["term_cuts"][term], np.diff(self.s["term_cuts"])[term]
+        entry = np.repeat(np.arange(len(term)), n)
+        use = np.arange(len(entry)) - np.repeat(np.cumsum(n) - n, n) + np.repeat(begin, n)
+        cell = block[entry] * self.n_queries + self.s["term_queries"][use]
+        return np.bincount(cell, weights=tops[entry] * self.s["term_occurs"][use], minlength=len(rows) * self.n_queries).reshape(len(rows), -1)
+
+    def take(self, rows: list[dict], first_only: bool) -> None:
+        decoded: dict[int, tuple] = {}
+
+        def block(i: int) -> tuple:
+            if i not in decoded:
+                ids, cuts, terms, impacts = (np.frombuffer(rows[i][c].as_buffer(), INDEX[c]) for c in ("docs", "cuts", "terms", "impacts"))
+                decoded[i] = ids, np.repeat(np.arange(len(ids)), np.diff(cuts)), terms, impacts.astype(np.float64)
+            return decoded[i]
+
+        bounds = self._bounds(rows)
+        self.offered += bounds.size
+        for q in range(self.n_queries):
             for i in np.argsort(-bounds[:, q], kind="stable").tolist():
                 if bounds[i, q] < max(self.floor[q], 1):
                     break
-                self._score(blocks[i], q)
+                self._score(block(i), q)
                 if first_only:
                     break
 
@@ -163,8 +211,8 @@ def _search(index: DataFrame, shared, k: int, first_only: bool) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         task, rows = _Task(shared.value, k), []
         for batch in batches:
-            for row in zip(*(batch[c] for c in ("docs", "lengths", "cuts", "terms", "counts")), strict=True):
-                rows.append(row)
+            for row in zip(*(batch[c] for c in INDEX), strict=True):
+                rows.append(dict(zip(INDEX, row, strict=True)))
                 if len(rows) == 128:
                     task.take(rows, first_only)
                     rows = []
@@ -192,12 +240,12 @@ def search(docs: DataFrame, queries: DataFrame, k: int = 10, id_column: str = "i
     result = spark.createDataFrame([], "query_id bigint, rank int, doc_id bigint, score bigint")
     for g, group in enumerate(_groups(_query_terms(queries, id_column), group_terms)):
         terms = np.unique(np.concatenate([np.array(list(t), dtype=np.int64) for _, t in group]))
-        index = ws.save(forward_index(texts, spark.sparkContext.broadcast(terms)), f"index{g}")
-        n, total, df = _statistics(index, len(terms))
-        weights = np.zeros((len(terms), len(group)))
-        for q, (_, t) in enumerate(group):
-            weights[np.searchsorted(terms, np.array(list(t), dtype=np.int64)), q] = list(t.values())
-        shared = {"weights": weights, "idf": np.floor(1000 * np.log(1 + (n - df + 0.5) / (df + 0.5))), "average": max(total / max(n, 1), 1e-9), "floors": np.zeros(len(group))}
+        counted = ws.save(counted_blocks(texts, spark.sparkContext.broadcast(terms)), f"counted{g}")
+        n, total, df = _statistics(counted, len(terms))
+        idf = np.floor(1000 * np.log(1 + (n - df + 0.5) / (df + 0.5)))
+        index = ws.save(forward_index(counted, idf, max(total / max(n, 1), 1e-9)), f"index{g}")
+        ws.drop(f"counted{g}")
+        shared = sparse_weights(group, terms) | {"floors": np.zeros(len(group))}
         seeds = _ranked(_search(index, spark.sparkContext.broadcast(shared), k, True), k).groupBy("query").agg(F.min("score").alias("least"), F.count("*").alias("n")).where(F.col("n") == k)
         floors = np.zeros(len(group))
         for r in seeds.collect():
