@@ -14,7 +14,9 @@ Defined results
 
 Only the histogram reaches the driver: one row per distinct length, whatever the
 number of documents.  Ranks inside a bucket come from per-range row numbers plus
-prefix sums of range counts, so no window ever spans a whole bucket.
+prefix sums of range counts, so no window ever spans a whole bucket.  Ranges are
+cut by Spark's range partitioner, hence hold about as many rows each however the
+ids are spread; rows without id are spread by the task that read them.
 """
 
 from __future__ import annotations
@@ -24,11 +26,11 @@ from bisect import bisect_left
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .store import Workspace, table
+from .store import Workspace, partitions, table
 
 BLANK = " \\t\\n\\r\\f"
-#: Doc ids per rank range.
-RANGE = 1 << 16
+#: Rows per rank range.
+RANGE_ROWS = 1 << 20
 
 
 def boundaries(histogram: list[tuple[int, int]], k: int) -> list[int]:
@@ -97,14 +99,17 @@ def pack(docs: DataFrame, buckets: int = 16, token_budget: int = 65536, workspac
     """doc_id, n_tokens, bucket, bucket_len, batch_id, slot: one row for each input row."""
     spark = docs.sparkSession
     ws = workspace or Workspace(spark, "packing")
-    lengths = ws.save(token_lengths(docs), "lengths")
+    lengths = ws.save(token_lengths(docs).withColumn("_salt", F.when(F.col("doc_id").isNull(), F.spark_partition_id())), "lengths")
     histogram = [(r[0], r[1]) for r in lengths.where("n_tokens > 0").groupBy("n_tokens").count().collect()]
     bounds = boundaries(histogram, buckets)
     bucket, bound = F.lit(-1), F.lit(None).cast("bigint")
     for i in reversed(range(len(bounds))):
         at = (F.col("n_tokens") > 0) & (F.col("n_tokens") <= bounds[i])
         bucket, bound = F.when(at, i).otherwise(bucket), F.when(at, F.lit(bounds[i]).cast("bigint")).otherwise(bound)
-    placed = lengths.withColumns({"bucket": bucket.cast("int"), "bucket_len": bound, "_range": F.coalesce(F.floor(F.col("doc_id") / RANGE), F.lit(2**62))})
+    n_ranges = partitions(spark, lengths.count(), RANGE_ROWS)
+    ranged = lengths.withColumns({"bucket": bucket.cast("int"), "bucket_len": bound}).repartitionByRange(n_ranges, F.col("doc_id").asc_nulls_last(), "_salt")
+    placed = ws.save(ranged.withColumn("_range", F.spark_partition_id()).drop("_salt"), "placed")
+    ws.drop("lengths")
     before = Window.partitionBy("bucket").orderBy("_range").rowsBetween(Window.unboundedPreceding, -1)
     starts = placed.groupBy("bucket", "_range").count().select("bucket", "_range", F.coalesce(F.sum("count").over(before), F.lit(0)).alias("_start"))
     own = Window.partitionBy("bucket", "_range").orderBy(F.col("doc_id").asc_nulls_last(), "n_tokens")
