@@ -33,8 +33,8 @@ from .store import Workspace, partitions, table
 from .textcore import _BASE, _BASE_INV, BYTE_CODE, U64, flat_bytes, mix, powers, signed, steps
 
 THRESHOLD = 2
-MIN_EXACT = 10
-MIN_NEAR = 20
+MIN_EXACT = 1
+MIN_NEAR = 16
 LINE = {"h1": "u8", "h2": "u8", "doc": "i8", "line": "i4"}
 SEGMENT = {"key": "u8", "id": "u8", "probe": "u1"}
 SHARD_ENTRIES = 2_000_000
@@ -96,6 +96,7 @@ class Lines:
         return self.hash(self.begin, self.end - self.begin)
 
     def second(self) -> np.ndarray:
+        """Hashes that are independent of ``ids``; both together tell lines apart."""
         n = len(self.data)
         sums = np.zeros(n + 1, dtype=np.uint64)
         if n:
@@ -129,8 +130,8 @@ def _first_of_each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch
     group = np.cumsum(np.r_[True, (h1[1:] != h1[:-1]) | (h2[1:] != h2[:-1])]) - 1
     starts, _ = runs(group)
     yield pa.record_batch(
-        [pa.array(signed(h1)), pa.array(doc), pa.array(line), pa.array(doc[starts][group]), pa.array(line[starts][group])],
-        names=["id", "doc_id", "line_no", "first_doc", "first_line"],
+        [pa.array(signed(h1)), pa.array(signed(h2)), pa.array(doc), pa.array(line), pa.array(doc[starts][group]), pa.array(line[starts][group])],
+        names=["id", "id2", "doc_id", "line_no", "first_doc", "first_line"],
     )
 
 
@@ -296,13 +297,13 @@ def _verify(threshold: int):
             x, y = batch["x"].to_pylist(), batch["y"].to_pylist()
             good = banded_distance(x, y, threshold) <= threshold
             if good.any():
-                yield batch.select(["a", "b"]).filter(pa.array(good))
+                yield batch.select(["a", "a2", "b", "b2"]).filter(pa.array(good))
 
     return run
 
 
 def _texts(docs: DataFrame, ids: DataFrame, min_near: int) -> DataFrame:
-    """id, line: the bytes of the lines asked for; the ids are broadcast while few."""
+    """id, id2, line: the bytes of the lines with the ids asked for, of all of them where several share one; the ids are broadcast while few."""
     known = ids.limit(MAX_BROADCAST + 1)
     few = known.count() <= MAX_BROADCAST
     shared = docs.sparkSession.sparkContext.broadcast(np.sort(np.array([r[0] for r in known.toLocalIterator()], dtype=np.int64)) if few else None)
@@ -313,18 +314,23 @@ def _texts(docs: DataFrame, ids: DataFrame, min_near: int) -> DataFrame:
             for part in steps(batch, "text"):
                 ln = Lines(part["text"])
                 ln.select(ln.end - ln.begin >= min_near)
-                h = signed(ln.ids())
-                h, at = np.unique(h, return_index=True)
+                h, second = signed(ln.ids()), signed(ln.second())
+                at = np.lexsort((second, h))
+                if len(at):
+                    fresh = np.r_[True, (h[at][1:] != h[at][:-1]) | (second[at][1:] != second[at][:-1])]
+                    at = at[fresh]
+                h, second = h[at], second[at]
                 if asked is not None:
                     if not len(asked):
                         continue
                     spot = np.minimum(np.searchsorted(asked, h), len(asked) - 1)
-                    h, at = h[asked[spot] == h], at[asked[spot] == h]
+                    met = asked[spot] == h
+                    h, second, at = h[met], second[met], at[met]
                 if len(h):
-                    yield pa.record_batch([pa.array(h), pa.array([ln.data[ln.begin[i] : ln.end[i]].tobytes() for i in at], pa.binary())], names=["id", "line"])
+                    yield pa.record_batch([pa.array(h), pa.array(second), pa.array([ln.data[ln.begin[i] : ln.end[i]].tobytes() for i in at], pa.binary())], names=["id", "id2", "line"])
 
-    found = docs.mapInArrow(run, "id bigint, line binary")
-    return (found if few else found.join(ids, "id", "left_semi")).groupBy("id").agg(F.min("line").alias("line"))
+    found = docs.mapInArrow(run, "id bigint, id2 bigint, line binary")
+    return (found if few else found.join(ids, "id", "left_semi")).groupBy("id", "id2").agg(F.min("line").alias("line"))
 
 
 def repeats(docs: DataFrame, threshold: int = THRESHOLD, min_exact: int = MIN_EXACT, min_near: int = MIN_NEAR, workspace: Workspace | None = None) -> DataFrame:
@@ -335,23 +341,24 @@ def repeats(docs: DataFrame, threshold: int = THRESHOLD, min_exact: int = MIN_EX
     n_bytes = texts.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     n_lines = n_bytes // 64
     n_shards = partitions(spark, n_lines, SHARD_ENTRIES)
-    lines = ws.save(exchange(_occurrences(texts, n_shards, min_exact), n_shards).mapInArrow(_first_of_each, "id bigint, doc_id bigint, line_no int, first_doc bigint, first_line int"), "lines")
+    lines = ws.save(exchange(_occurrences(texts, n_shards, min_exact), n_shards).mapInArrow(_first_of_each, "id bigint, id2 bigint, doc_id bigint, line_no int, first_doc bigint, first_line int"), "lines")
     n_shards = partitions(spark, n_lines * 15, SHARD_ENTRIES * 2)
     pairs = ws.save(exchange(_segments(texts, n_shards, threshold, min_near), n_shards).mapInArrow(_candidates, "a bigint, b bigint").distinct(), "pairs")
     asked = ws.save(pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct(), "asked")
     words = ws.save(_texts(texts, asked, min_near), "words")
-    loaded = pairs.join(words.toDF("a", "x"), "a").join(words.toDF("b", "y"), "b").select("a", "b", "x", "y")
-    similar = ws.save(loaded.mapInArrow(_verify(threshold), "a bigint, b bigint"), "similar")
+    loaded = pairs.join(words.toDF("a", "a2", "x"), "a").join(words.toDF("b", "b2", "y"), "b").select("a", "a2", "b", "b2", "x", "y")
+    similar = ws.save(loaded.mapInArrow(_verify(threshold), "a bigint, a2 bigint, b bigint, b2 bigint"), "similar")
     ws.drop("words", "pairs", "asked")
     n_similar = similar.count()
     small = F.broadcast if n_similar <= MAX_BROADCAST else (lambda df: df)
-    involved = small(similar.select(F.explode(F.array("a", "b")).alias("id")).distinct())
+    key = ["id", "id2"]
+    involved = small(similar.select(F.explode(F.array(F.struct(F.col("a").alias("id"), F.col("a2").alias("id2")), F.struct(F.col("b").alias("id"), F.col("b2").alias("id2")))).alias("i")).select("i.*").distinct())
     place = F.struct("first_doc", "first_line")
-    firsts = ws.save(lines.where("doc_id = first_doc and line_no = first_line").join(involved, "id", "left_semi").groupBy("id").agg(F.min(place).alias("place")), "firsts")
-    both = similar.join(firsts.toDF("a", "pa"), "a").join(firsts.toDF("b", "pb"), "b")
-    earlier = F.when(F.col("pa") < F.col("pb"), F.struct(F.col("b").alias("id"), F.col("pa").alias("kept"))).otherwise(F.struct(F.col("a").alias("id"), F.col("pb").alias("kept")))
-    near = ws.save(both.select(earlier.alias("e")).groupBy("e.id").agg(F.min("e.kept").alias("kept")), "near")
-    joined = lines.join(small(near), "id", "left")
+    firsts = ws.save(lines.where("doc_id = first_doc and line_no = first_line").join(involved, key, "left_semi").groupBy(*key).agg(F.min(place).alias("place")), "firsts")
+    both = similar.join(firsts.toDF("a", "a2", "pa"), ["a", "a2"]).join(firsts.toDF("b", "b2", "pb"), ["b", "b2"])
+    earlier = F.when(F.col("pa") < F.col("pb"), F.struct(F.col("b").alias("id"), F.col("b2").alias("id2"), F.col("pa").alias("kept"))).otherwise(F.struct(F.col("a").alias("id"), F.col("a2").alias("id2"), F.col("pb").alias("kept")))
+    near = ws.save(both.select(earlier.alias("e")).groupBy("e.id", "e.id2").agg(F.min("e.kept").alias("kept")), "near")
+    joined = lines.join(small(near), key, "left")
     gone = joined.where("kept is not null or doc_id != first_doc or line_no != first_line")
     return gone.select(
         "doc_id",
