@@ -3,6 +3,8 @@
 A shard is a range of a 64-bit hash, so every entry with one hash value meets in
 one partition.  Packing removes the per-row cost of a shuffle of billions of
 small records; ``repartitionById`` puts each shard in a partition of its own.
+Columns travel as byte planes, and those that ascend in the input (``STEADY``) as
+differences, so the shuffle's compression finds the bytes that say nothing.
 """
 
 from __future__ import annotations
@@ -15,6 +17,22 @@ from pyspark.sql import DataFrame
 
 #: Entries that a map task holds back before it writes a row for each shard.
 FLUSH_ENTRIES = 1_500_000
+#: Columns that are stored as differences of neighbours.
+STEADY = ("doc",)
+
+
+def planes(values: np.ndarray, steady: bool) -> bytes:
+    """First bytes of all values, then second bytes, and so on."""
+    if steady:
+        values = values.copy()
+        values[1:] -= values[:-1].copy()
+    return values.view(np.uint8).reshape(-1, values.itemsize).T.tobytes()
+
+
+def unplaned(blob: pa.Buffer, dtype: str, steady: bool) -> np.ndarray:
+    size = np.dtype(dtype).itemsize
+    values = np.ascontiguousarray(np.frombuffer(blob, np.uint8).reshape(size, -1).T).view(dtype).ravel()
+    return np.cumsum(values, dtype=dtype) if steady else values
 
 
 class Packer:
@@ -48,11 +66,9 @@ class Packer:
         starts = np.flatnonzero(np.r_[True, shard[1:] != shard[:-1]])
         ends = np.r_[starts[1:], len(shard)]
         arrays = [pa.array(shard[starts], pa.int32())]
-        for c in cols[1:]:
+        for name, c in zip(self.dtypes, cols[1:], strict=True):
             c = c[order]
-            offsets = np.r_[starts, len(shard)].astype(np.int64) * c.itemsize
-            arrays.append(pa.Array.from_buffers(pa.large_binary(), len(starts), [None, pa.py_buffer(offsets), pa.py_buffer(np.ascontiguousarray(c))]).cast(pa.binary()))
-        del ends
+            arrays.append(pa.array([planes(c[a:b], name in STEADY) for a, b in zip(starts.tolist(), ends.tolist(), strict=True)], pa.binary()))
         yield pa.record_batch(arrays, names=["shard", *self.dtypes])
 
 
@@ -62,7 +78,7 @@ def unpack(batches: Iterator[pa.RecordBatch], dtypes: dict[str, str]) -> dict[st
     for batch in batches:
         for k, t in dtypes.items():
             for v in batch.column(batch.schema.get_field_index(k)):
-                parts[k].append(np.frombuffer(v.as_buffer(), dtype=t))
+                parts[k].append(unplaned(v.as_buffer(), t, k in STEADY))
     if not next(iter(parts.values())):
         return None
     return {k: np.concatenate(v) for k, v in parts.items()}

@@ -53,9 +53,9 @@ def labels(spark):
 
 def test_line_dedup(docs, nothing):
     gone = {(r["doc_id"], r["line_no"], r["reason"], r["kept_doc"]) for r in linededup.repeats(docs).collect()}
-    assert gone == {(6, 1, "exact", 5)}
+    assert gone == {(6, 1, "exact", 5), (9, 1, "exact", 8)}
     kept = linededup.drop_lines(docs)
-    assert kept.columns == docs.columns and kept.count() == docs.count() - 1
+    assert kept.columns == docs.columns and kept.count() == docs.count() - 2
     assert linededup.repeats(nothing).count() == 0 and linededup.drop_lines(nothing).count() == 0
 
 

@@ -9,7 +9,7 @@ import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
-from spanindex.llm import catalog, decontaminate, linededup, nearjoin, packing, pii, quality, repeats, tokencounts, topk
+from spanindex.llm import catalog, decontaminate, licenses, linededup, nearjoin, packing, pii, quality, repeats, shards, tokencounts, topk
 from spanindex.llm.store import Workspace, table
 
 SMALL = "/root/testdata/sf0.001"
@@ -87,9 +87,18 @@ def test_near_lines(spark):
                 s[rng.randrange(len(s))] = rng.choice("abcdexyz")
             lines.append("".join(s))
         docs.append((d, "\n".join(lines)))
-    got = {(r["doc_id"], r["line_no"]): r["reason"] for r in linededup.repeats(spark.createDataFrame(docs, "doc_id bigint, text string")).collect()}
-    want = brute_repeats(docs)
-    assert got == want and "near" in want.values() and "exact" in want.values()
+    for exact, close in ((10, 20), (1, 16)):
+        got = {(r["doc_id"], r["line_no"]): r["reason"] for r in linededup.repeats(spark.createDataFrame(docs, "doc_id bigint, text string"), min_exact=exact, min_near=close).collect()}
+        want = brute_repeats(docs, min_exact=exact, min_near=close)
+        assert got == want and "near" in want.values() and "exact" in want.values()
+
+
+def test_lines_that_share_a_hash_are_told_apart():
+    packer = shards.Packer(1, linededup.LINE)
+    h1 = np.array([5, 5, 5, 5, 9], dtype=np.uint64)
+    rows = [*packer.add(h1, h1, np.array([1, 2, 1, 2, 2], dtype=np.uint64), np.array([3, 1, 1, 4, 1]), np.array([1, 2, 7, 1, 9])), *packer.flush()]
+    (got,) = linededup._first_of_each(iter(rows))
+    assert sorted(zip(*(got[c].to_pylist() for c in ("id", "id2", "doc_id", "line_no", "first_doc", "first_line")), strict=True)) == [(5, 1, 1, 7, 1, 7), (5, 1, 3, 1, 1, 7), (5, 2, 1, 2, 1, 2), (5, 2, 4, 1, 1, 2), (9, 2, 1, 9, 1, 9)]
 
 
 # 2
@@ -187,9 +196,74 @@ def test_rollup(spark):
     assert totals() == want and rollup.apply("insert", spark.createDataFrame([], rollup.SCHEMA)) is False
 
 
+def test_folds_keep_everything(spark, monkeypatch):
+    rollup = tokencounts.Rollup(spark, Workspace(spark, "folds").base)
+    row = lambda n: spark.createDataFrame([("s", "en", "v", 1, n)], rollup.SCHEMA)
+    total = lambda: [tuple(r) for r in rollup.totals().collect()]
+    long = "batch-" + "x" * 100
+    want, ids = 0, []
+    for turn in range(4):  # ids that agree in their first hundred characters
+        for i in range(2):
+            ids.append(f"{long}-{turn}-{i}")
+            assert rollup.apply(ids[-1], row(turn + 5)) is True
+            want += turn + 5
+        rollup.fold()
+        assert total() == [("s", "en", "v", len(ids), want)] and rollup.committed() == sorted(ids)
+        assert rollup.apply(ids[0], row(99)) is False
+    with pytest.raises(ValueError):
+        rollup.apply("y" * 300, row(1))
+
+    # stops before and after the one rename that publishes a fold
+    def broken(*_):
+        raise RuntimeError("stopped")
+
+    rollup.apply("late", row(7))
+    for step in ("_publish", "_sweep"):
+        with monkeypatch.context() as m:
+            m.setattr(tokencounts.Rollup, step, broken)
+            with pytest.raises(RuntimeError):
+                rollup.fold()
+        assert total() == [("s", "en", "v", len(ids) + 1, want + 7)] and "late" in rollup.committed() and rollup.apply("late", row(7)) is False
+    rollup.fold()
+    assert total() == [("s", "en", "v", len(ids) + 1, want + 7)] and rollup._names("batches") == []
+
+
 # 5
 
 
+def test_sketches_rule_out_no_pair():
+    rng = np.random.default_rng(4)
+    sets = []
+    for size in [1, 2, 3, 30, 200, 700, 1500] * 6:
+        near = sets[rng.integers(len(sets))] if sets and rng.random() < 0.6 else np.zeros(0, np.uint64)
+        keep = near[rng.random(len(near)) < 0.9]
+        sets.append(np.unique(np.r_[keep, rng.integers(1, 1 << 60, max(1, size - len(keep)), dtype=np.uint64)]))
+    sizes = np.array([len(x) for x in sets])
+    loads = [int(n).to_bytes(8, "big") + b for n, b in zip(sizes, nearjoin.sketches(np.concatenate(sets), sizes), strict=True)]
+    ids = list(range(100, 100 + len(sets)))
+    a, b = (np.array(c) + 100 for c in zip(*[(i, j) for i in range(len(sets)) for j in range(i + 1, len(sets))], strict=True))
+    for percent in (50, 70):
+        got = {p for r in nearjoin._sketch_check(percent)(ids, loads, a, b) for p in zip(r["a"].to_pylist(), r["b"].to_pylist(), strict=True)}
+        similar = {(x, y) for x, y in zip(a.tolist(), b.tolist(), strict=True) for s in [len(np.intersect1d(sets[x - 100], sets[y - 100]))] if 100 * s >= percent * (sizes[x - 100] + sizes[y - 100] - s)}
+        assert similar and similar <= got and len(got) < len(a) // 2
+
+
+def test_packed_shuffle_is_a_round_trip():
+    rng = np.random.default_rng(6)
+    kinds = {"h": "u4", "doc": "i8", "size": "i4", "flag": "u1"}
+    packer, rows = shards.Packer(5, kinds, flush=700), []
+    sent = []
+    for _ in range(6):
+        h = rng.integers(0, 1 << 63, 300, dtype=np.uint64) * np.uint64(2)
+        cols = h & np.uint64(0xFFFFFFFF), rng.integers(-(1 << 62), 1 << 62, 300), rng.integers(0, 1 << 30, 300), rng.integers(0, 2, 300)
+        sent.append(np.stack([c.astype(np.int64) for c in cols]))
+        rows += packer.add(h, *cols)
+    rows += packer.flush()
+    got = shards.unpack(iter(rows), kinds)
+    order = lambda x: x[:, np.lexsort(x)]
+    assert (order(np.stack([got[k].astype(np.int64) for k in kinds])) == order(np.concatenate(sent, axis=1))).all()
+
+
 def test_similar_pairs_in_small_blocks(spark, monkeypatch):
     docs = table(spark, SMALL, "documents").select("doc_id", "text")
     want = sorted(map(tuple, nearjoin.join(docs).collect()))
@@ -286,9 +360,143 @@ def test_planted_private_data(spark):
     assert got == {(i, kind, at, s) for i, _, kind, at, s in planted}
 
 
+def brute_votes(rows, rounds=200):
+    """Posterior of each candidate's ballot, one candidate at a time; rows are lists of votes 0, 1, 2."""
+    post = [(r.count(2) + 1) / (r.count(1) + r.count(2) + 2) for r in rows]
+    for _ in range(rounds):
+        prior = min(max(sum(post) / len(post), 0.01), 0.99)
+        right = []
+        for i in range(len(rows[0])):
+            cast = [(r[i], p) for r, p in zip(rows, post, strict=True) if r[i]]
+            right.append(((8 + sum(1 - p for v, p in cast if v == 1)) / (10 + sum(1 - p for _, p in cast)), (8 + sum(p for v, p in cast if v == 2)) / (10 + sum(p for _, p in cast))))
+        fresh = []
+        for r in rows:
+            yes, no = prior, 1 - prior
+            for v, (is_no, is_yes) in zip(r, right, strict=True):
+                yes *= {0: 1, 1: 1 - is_yes, 2: is_yes}[v]
+                no *= {0: 1, 1: is_no, 2: 1 - is_no}[v]
+            fresh.append(yes / (yes + no))
+        done = max(abs(a - b) for a, b in zip(fresh, post, strict=True)) < 1e-9
+        post = fresh
+        if done:
+            break
+    return post, right
+
+
+def ballots(code):
+    return [code // 3 ** (len(pii.LABELERS) - 1 - i) % 3 for i in range(len(pii.LABELERS))]
+
+
+def test_reliabilities_are_brute_force():
+    rng = random.Random(17)
+    truth = [rng.random() < 0.4 for _ in range(800)]
+    skill = [0.95, 0.85, 0.7, 0.6, 0.9]
+    rows = [[0 if rng.random() < 0.2 else (2 if (rng.random() < a) == t else 1) for a in skill] for t in truth]
+    codes = [sum(v * 3 ** (len(r) - 1 - i) for i, v in enumerate(r)) for r in rows]
+    kinds = Counter(codes)
+    code = np.array(sorted(kinds))
+    post, rates, prior = pii.reliabilities(code, np.array([float(kinds[c]) for c in code]))
+    want, right = brute_votes(rows)
+    at = {c: i for i, c in enumerate(code.tolist())}
+    assert max(abs(post[at[c]] - p) for c, p in zip(codes, want, strict=True)) < 1e-6
+    assert np.abs(rates - np.array(right)).max() < 1e-6
+    assert all(abs((rates[i].mean()) - a) < 0.08 for i, a in enumerate(skill)) and abs(prior - 0.4) < 0.06
+    assert np.mean([(post[at[c]] > 0.5) == t for c, t in zip(codes, truth, strict=True)]) > 0.93
+
+
+def test_span_classifier_is_the_optimum():
+    rng = np.random.default_rng(8)
+    code = np.unique(rng.integers(0, np.prod(pii.FEATURES), 60))
+    total = rng.integers(1, 200, len(code)).astype(float)
+    positive = total * rng.random(len(code))
+    w = pii.fit(code, positive, total)
+    x = pii._one_hot(code)
+    assert (x.sum(axis=1) == len(pii.FEATURES) + 1).all()
+
+    def loss(v):
+        z = x @ v
+        return float(((total / total.sum()) * (np.logaddexp(0, z) - positive / total * z)).sum() + 1e-2 / len(code) * (v @ v) / 2)
+
+    best = loss(w)
+    for scale in (1e-3, 1e-1, 1.0):
+        assert all(loss(w + scale * rng.normal(size=len(w))) >= best - 1e-9 for _ in range(100))
+
+
+def test_private_data_is_brute_force(spark):
+    """Every span of the whole table, with plain Python in the place of Spark and of pattern counts."""
+    docs = table(spark, SMALL, "documents").select("doc_id", "text").collect()
+    found = []
+    for d, text in docs:
+        for m in pii.SCOUT.finditer(text or ""):
+            found.append((d, m.lastgroup, m.start(), m.end(), m.group(), ballots(pii.votes(m.lastgroup, m.group(), text[max(0, m.start() - 40) : m.start()])), pii.features(m.lastgroup, m.group())))
+    post, _ = brute_votes([f[5] for f in found])
+    kinds = sorted({f[6] for f in found})
+    total = np.array([float(sum(f[6] == k for f in found)) for k in kinds])
+    positive = np.array([sum(p for f, p in zip(found, post, strict=True) if f[6] == k) for k in kinds])
+    w = pii.fit(np.array(kinds), positive, total)
+    chance = dict(zip(kinds, (1 / (1 + np.exp(-(pii._one_hot(np.array(kinds)) @ w)))).tolist(), strict=True))
+    want = {f[:5]: chance[f[6]] for f in found if chance[f[6]] >= 0.5}
+    got = {tuple(r)[:5]: r["probability"] for r in pii.find(table(spark, SMALL, "documents")).collect()}
+    assert got.keys() == want.keys() and want and max(abs(got[k] - want[k]) for k in want) < 1e-3
+
+
+# 8
+
+
+def test_licences_at_every_width():
+    """Wrapping moves words to line starts; no licence word may be taken for a copyright line."""
+    import textwrap
+
+    for name, text in licenses.KNOWN:
+        want = licenses.canonical(text)
+        for width in range(20, 130):
+            body = textwrap.fill(text, width, break_on_hyphens=False, break_long_words=False)
+            assert licenses.canonical(body) == want, (name, width)
+            assert licenses.canonical(f"Copyright (c) 2011-2020 Jane Doe\n# © Jane\n(c) 1999 X. All rights reserved.\n\n{body}") == want, (name, width)
+    for line in ("copyright holders be liable", "copyright notice", "(c) under patent claims", "copyrighted by the owner"):
+        assert licenses.canonical(line)
+    for line in ("Copyright 2020", "copyright (c) <year> <owner>", " * Copyright by Jane Doe", "© Jane", "(C) 2001 Jane"):
+        assert licenses.canonical(line) == "", line
+
+
+def test_whole_licences_in_spark(spark):
+    import textwrap
+
+    docs = [(i, f"Copyright (c) 2020 Jane\n\n{textwrap.fill(t, 66 + i % 5)}") for i, (_, t) in enumerate(licenses.KNOWN)]
+    docs += [(1000 + i, t[: len(t) // 2]) for i, (_, t) in enumerate(licenses.KNOWN) if len(t) > 300]
+    got = defaultdict(set)
+    for r in licenses.scan(spark.createDataFrame(docs, "doc_id bigint, text string")).where("unit = 'document'").collect():
+        got[r["doc_id"]].add(r["licence"])
+    assert got == {i: {n} for i, (n, _) in enumerate(licenses.KNOWN)}
+    assert len({n for n, _ in licenses.registry()}) == len(licenses.registry()) and len(licenses.DIGESTS) > 20
+
+
 # 9
 
 
+def test_blocks_are_skipped():
+    """Blocks whose stored maxima can't reach the k-th best score are not scored, nor decoded; the answers are those of scoring all."""
+    rng = np.random.default_rng(12)
+    n_terms, rows, everything = 40, [], []
+    for b in range(128):
+        ids, entries = np.arange(b * 8, b * 8 + 8), []
+        for d in ids:
+            terms = np.sort(rng.choice(n_terms, 6, replace=False))
+            entries.append((terms, rng.integers(1, 100 if b % 16 == 0 else 12, 6)))
+            everything.append((int(d), dict(zip(terms.tolist(), entries[-1][1].tolist(), strict=True))))
+        terms, impacts = (np.concatenate([e[i] for e in entries]).astype("i4") for i in (0, 1))
+        tops = np.unique(terms)
+        values = {"docs": ids.astype("i8"), "cuts": (np.arange(9) * 6).astype("i4"), "terms": terms, "impacts": impacts, "top_terms": tops.astype("i4"), "top_impacts": np.array([impacts[terms == t].max() for t in tops]).astype("i4")}
+        rows.append({k: pa.scalar(v.tobytes(), pa.binary()) for k, v in values.items()})
+    queries = [(i, {int(t): int(rng.integers(1, 3)) for t in rng.choice(n_terms, 4, replace=False)}) for i in range(20)]
+    task = topk._Task(topk.sparse_weights(queries, np.arange(n_terms)) | {"floors": np.zeros(len(queries))}, 5)
+    task.take(rows, False)
+    for q, (_, terms) in enumerate(queries):
+        scores = sorted(((sum(n * w.get(t, 0) for t, n in terms.items()), -d) for d, w in everything), reverse=True)[:5]
+        assert sorted(((s, -d) for d, s in task.best[q].items()), reverse=True) == scores
+    assert task.offered == 128 * 20 and 0 < task.scored < task.offered // 3
+
+
 def test_search_in_groups(spark):
     docs, bench = table(spark, SMALL, "documents"), table(spark, SMALL, "benchmark")
     want = sorted(map(tuple, topk.search(docs, bench).collect()))
@@ -317,6 +525,23 @@ def test_bucket_boundaries_are_optimal():
         assert packing.padding(rows, bounds) == best(rows, k)
 
 
+def test_ranges_hold_for_any_ids(spark, monkeypatch):
+    """Hashed, negative and missing ids: batches fill up all the same, in the order of ids, and no range grows with the table."""
+    monkeypatch.setattr(packing, "RANGE_ROWS", 50)
+    ids = spark.range(2000).select(F.when(F.col("id") % 5 > 0, F.xxhash64("id")).alias("doc_id"), F.expr("repeat('w ', cast(1 + id % 7 as int))").alias("text"))
+    rows = packing.pack(ids, buckets=3, token_budget=70).collect()
+    by = defaultdict(list)
+    for r in rows:
+        by[r["bucket"]].append((r["batch_id"], r["slot"], r["doc_id"], r["n_tokens"]))
+    assert len(rows) == 2000 and sum(r["doc_id"] is None for r in rows) == 400
+    for b, got in by.items():
+        room = 70 // max(r[3] for r in got)
+        places = sorted(got, key=lambda r: r[:2])
+        assert [r[:2] for r in places] == [(i // room, i % room) for i in range(len(got))]
+        known = [r[2] for r in places if r[2] is not None]
+        assert known == sorted(known) and all(r[2] is None for r in places[len(known) :])
+
+
 def test_batches_keep_the_budget(spark):
     docs = table(spark, SMALL, "documents")
     rows = packing.pack(docs, buckets=5, token_budget=3000).collect()

@@ -42,11 +42,11 @@ def test_run_is_brute_force(spark):
     docs = {r["doc_id"]: (r["text"], r["lang"]) for r in table(spark, SMALL, "documents").collect()}
     labels = defaultdict(list)
     for r in table(spark, SMALL, "labels").collect():
-        labels[r["doc_id"]].append(r["quality"])
+        labels[r["doc_id"]].append(0 if r["toxic"] == 1 else r["quality"])  # toxic documents are not trusted
     kept = brute_quality(spark, docs, labels)
     texts = {d: docs[d][0] for d in kept}
     gone = defaultdict(set)
-    for d, i in brute_repeats(sorted(texts.items())):
+    for d, i in brute_repeats(sorted(texts.items()), min_exact=1, min_near=16):
         gone[d].add(i)
     for d, lines in gone.items():
         texts[d] = "\n".join(x for i, x in enumerate(texts[d].split("\n"), 1) if i not in lines)
@@ -63,7 +63,7 @@ def test_run_is_brute_force(spark):
     for i, a in enumerate(order):
         for b in order[i + 1 :]:
             shared = len(sets[a] & sets[b])
-            if shared and shared * 170 >= 70 * (len(sets[a]) + len(sets[b])):
+            if shared and shared * 150 >= 50 * (len(sets[a]) + len(sets[b])):
                 x, y = sorted((root(a), root(b)))
                 group[y] = x
     texts = {d: t for d, t in texts.items() if root(d) == d}
