@@ -6,7 +6,7 @@ from collections.abc import Iterator
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql.functions import udtf
+from pyspark.sql.functions import pandas_udf, udtf
 
 
 @udtf(returnType="node_key bigint")
@@ -31,22 +31,22 @@ class IntervalCover:
                 yield ((1 << (h - j)) + qj - 1,)
 
 
-def max_concurrency(table) -> int:
-    """Grouped reduction over Arrow columns lo and hi: the most intervals alive at one instant."""
-    frame = table.to_pandas()
-    steps = pd.concat([pd.DataFrame({"at": frame["lo"], "step": 1}), pd.DataFrame({"at": frame["hi"], "step": -1})])
+def max_concurrency(lo: pd.Series, hi: pd.Series) -> int:
+    """Grouped reduction: the most intervals alive at one instant."""
+    steps = pd.concat([pd.DataFrame({"at": lo, "step": 1}), pd.DataFrame({"at": hi, "step": -1})])
     # an interval is alive at its end, so begins come before ends at one instant
-    return int(steps.sort_values(["at", "step"], ascending=[True, False])["step"].cumsum().max()) if len(frame) else 0
+    return int(steps.sort_values(["at", "step"], ascending=[True, False])["step"].cumsum().max()) if len(lo) else 0
 
 
 def register(spark: SparkSession) -> None:
-    """Makes spans_overlap and span_relation (inlined, so their comparisons reach the scan) and the two table functions known to SQL."""
+    """Makes spans_overlap and span_relation (inlined, so their comparisons reach the scan) the aggregate max_alive and the two table functions known to SQL."""
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION spans_overlap(lo BIGINT, hi BIGINT, a BIGINT, b BIGINT) RETURNS BOOLEAN RETURN lo <= b AND hi >= a")
     spark.sql(
         "CREATE OR REPLACE TEMPORARY FUNCTION span_relation(lo BIGINT, hi BIGINT, a BIGINT, b BIGINT) RETURNS STRING RETURN "
         "CASE WHEN hi < a THEN 'before' WHEN lo > b THEN 'after' WHEN lo <= a AND hi >= b THEN 'covering' WHEN lo >= a AND hi <= b THEN 'contained' "
         "WHEN lo < a THEN 'over_left_edge' ELSE 'over_right_edge' END"
     )
+    spark.udf.register("max_alive", pandas_udf(max_concurrency, "bigint"))
     spark.udtf.register("stab_path", StabPath)
     spark.udtf.register("interval_cover", IntervalCover)
 

@@ -6,15 +6,22 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import tree
-from .index import HITS, Index, _hits
+from .index import HITS, Index, build, effective
 
 BIN_SHIFT = 8
+#: Node keys of one bin.
+KEY_SHIFT = 10
+#: Queries that are compared with every change of a journal; for more the inserts get an index of their own.
+THETA_QUERIES = 10_000
 
 
-def located(points: DataFrame, index: Index) -> DataFrame:
-    """points(pid, at) with r (rank of the last endpoint <= at, or -1) and exact: an as-of join within splitter buckets."""
-    cuts = index.cuts
-    known = index.ranks.select(F.col("key").alias("at"), "rank", F.lit(None).cast("bigint").alias("pid"), F.lit(0).alias("_kind"))
+def located(points: DataFrame, index: Index, exact_keys: bool = False) -> DataFrame:
+    """points(pid, at) with r (rank of the last endpoint <= at, or -1) and exact: an as-of join within splitter buckets.
+
+    Endpoints are the tree's, or with ``exact_keys`` the boundary tier's (they differ in a grid index).
+    """
+    ranks, cuts = (index.key_ranks, index.key_cuts) if exact_keys else (index.ranks, index.cuts)
+    known = ranks.select(F.col("key").alias("at"), "rank", F.lit(None).cast("bigint").alias("pid"), F.lit(0).alias("_kind"))
     asked = points.select("at", F.lit(None).cast("bigint").alias("rank"), "pid", F.lit(1).alias("_kind"))
     both = known.unionByName(asked).withColumn("_b", tree.bucket_of(F.col("at"), cuts))
     w = Window.partitionBy("_b").orderBy("at", "_kind").rowsBetween(Window.unboundedPreceding, 0)
@@ -25,6 +32,15 @@ def located(points: DataFrame, index: Index) -> DataFrame:
     return seen.where("_kind = 1").join(F.broadcast(starts), "_b").select("pid", "at", F.coalesce("_r", "_start").alias("r"), F.coalesce(F.col("_key") == F.col("at"), F.lit(False)).alias("exact"))
 
 
+def _at(index: Index, queries: DataFrame, column: str, exact_keys: bool = False) -> DataFrame:
+    return located(queries.select(F.col("qid").alias("pid"), F.col(column).alias("at")), index, exact_keys).withColumnRenamed("pid", "qid")
+
+
+def _heap_only(index: Index) -> None:
+    if index.kind != "heap":
+        raise ValueError("batches by node keys need an index of the power-of-two layout")
+
+
 def _path_keys(index: Index):
     h, s = index.height, index.n_slots
     one = F.lit(1).cast("bigint")
@@ -41,73 +57,108 @@ def _path_keys(index: Index):
 
 
 def stab(index: Index, queries: DataFrame, via: str = "tree") -> DataFrame:
-    """queries(qid, a) -> qid, item_id, lo, hi."""
-    if via == "boundary":
-        return _prefix(index, queries.select("qid", "a", F.col("a").alias("b")))
-    points = located(queries.select(F.col("qid").alias("pid"), F.col("a").alias("at")), index)
-    keys = points.select(F.col("pid").alias("qid"), F.explode(_path_keys(index)).alias("node_key"))
-    return keys.join(index.postings, "node_key").select("qid", *HITS).distinct()
+    """queries(qid, a) -> qid, item_id, lo, hi; as of now where the index has changes."""
+    if via not in ("tree", "boundary"):
+        raise ValueError(f"via must be tree or boundary: {via!r}")
+    ranged = queries.select("qid", "a", F.col("a").alias("b"))
+    found = _prefix(index, ranged) if via == "boundary" else _stab_tree(index, queries)
+    return found if index.changes() is None else _fresh(index, found, ranged)
+
 
+def _stab_tree(index: Index, queries: DataFrame) -> DataFrame:
+    _heap_only(index)
+    keys = _at(index, queries, "a").select("qid", F.col("at").alias("a"), F.explode(_path_keys(index)).alias("node_key"))
+    hits = keys.join(index.postings, "node_key")
+    if index.refine:
+        hits = hits.where("lo <= a AND hi >= a")
+    return hits.select("qid", *HITS).distinct()
 
-def _ranked_boundary(index: Index) -> DataFrame:
-    return index.boundary.join(index.ranks, "key").withColumn("_bin", F.shiftright("rank", BIN_SHIFT))
+
+def _fresh(index: Index, found: DataFrame, queries: DataFrame) -> DataFrame:
+    """Hits as of the build, less what has been deleted since, with what has been inserted."""
+    last = effective(index.changes())
+    inserted = last.where("op = '+'").select(*HITS)
+    if queries.count() > THETA_QUERIES:
+        added = intersect(build(inserted), queries)
+    else:
+        added = theta(inserted, F.broadcast(queries))
+    return found.join(last.where("op = '-'").select(*HITS), HITS, "left_anti").unionByName(added).distinct()
+
+
+def _boundary_bins(index: Index) -> DataFrame:
+    return index.ranked_boundary.withColumn("_bin", F.shiftright("rank", BIN_SHIFT))
 
 
 def _rank_ranges(index: Index, queries: DataFrame) -> DataFrame:
-    """qid, a, b, first and last rank of the endpoints inside (first > last: none)."""
-    left = located(queries.select(F.col("qid").alias("pid"), F.col("a").alias("at")), index).select(F.col("pid").alias("qid"), F.col("at").alias("a"), F.when(F.col("exact"), F.col("r")).otherwise(F.col("r") + 1).alias("first"))
-    right = located(queries.select(F.col("qid").alias("pid"), F.col("b").alias("at")), index).select(F.col("pid").alias("qid"), F.col("at").alias("b"), F.col("r").alias("last"))
+    """qid, a, b, first and last rank of the boundary keys inside (first > last: none)."""
+    left = _at(index, queries, "a", True).select("qid", F.col("at").alias("a"), F.when(F.col("exact"), F.col("r")).otherwise(F.col("r") + 1).alias("first"))
+    right = _at(index, queries, "b", True).select("qid", F.col("at").alias("b"), F.col("r").alias("last"))
     return left.join(right, "qid")
 
 
 def _range_rows(index: Index, ranges: DataFrame) -> DataFrame:
     bins = ranges.where("first <= last").select("*", F.explode(F.sequence(F.shiftright("first", BIN_SHIFT), F.shiftright("last", BIN_SHIFT))).alias("_bin"))
-    return bins.join(_ranked_boundary(index), "_bin").where("rank BETWEEN first AND last")
+    return bins.join(_boundary_bins(index), "_bin").where("rank BETWEEN first AND last")
 
 
 def _prefix(index: Index, queries: DataFrame) -> DataFrame:
-    """Intervals that begin at or before a and reach to b or beyond, from the boundary tier alone."""
-    ranges = _rank_ranges(index, queries.select("qid", "b", "a")).join(located(queries.select(F.col("qid").alias("pid"), F.col("a").alias("at")), index).select(F.col("pid").alias("qid"), F.col("r").alias("upto")), "qid")
-    bins = ranges.where("upto >= 0").select("qid", "a", "b", F.explode(F.sequence(F.lit(0).cast("bigint"), F.shiftright("upto", BIN_SHIFT))).alias("_bin"))
-    rows = bins.join(_ranked_boundary(index).where("side = 'R'"), "_bin").where("key <= a AND other >= b")
+    """Intervals that begin at or before a and reach to b or beyond, from the boundary tier alone: every row up to a counts, as in the single query."""
+    upto = _at(index, queries, "a", True).select("qid", F.col("r").alias("upto")).join(queries, "qid")
+    bins = upto.where("upto >= 0").select("qid", "a", "b", F.explode(F.sequence(F.lit(0).cast("bigint"), F.shiftright("upto", BIN_SHIFT))).alias("_bin"))
+    rows = bins.join(_boundary_bins(index).where("side = 'R'"), "_bin").where("key <= a AND other >= b")
     return rows.select("qid", "item_id", F.col("key").alias("lo"), F.col("other").alias("hi")).distinct()
 
 
 def intersect(index: Index, queries: DataFrame, via: str = "split") -> DataFrame:
-    """queries(qid, a, b) -> qid, item_id, lo, hi."""
-    if via == "tree":
-        return _by_tree(index, queries)
-    inside = _range_rows(index, _rank_ranges(index, queries))
+    """queries(qid, a, b) -> qid, item_id, lo, hi; as of now where the index has changes."""
+    plans = {"tree": _by_tree, "boundary": _by_boundary, "split": _by_split}
+    if via not in plans:
+        raise ValueError(f"via must be boundary, tree or split: {via!r}")
+    found = plans[via](index, queries.select("qid", "a", "b"))
+    return found if index.changes() is None else _fresh(index, found, queries.select("qid", "a", "b"))
+
+
+def _ranged(index: Index, queries: DataFrame) -> DataFrame:
+    """Intervals with an end inside the query, once each."""
     right = F.col("side") == "R"
     both = [F.when(right, F.col("key")).otherwise(F.col("other")).alias("lo"), F.when(right, F.col("other")).otherwise(F.col("key")).alias("hi")]
-    if via == "boundary":
-        return inside.select("qid", "item_id", *both).union(_prefix(index, queries)).distinct()
-    if via != "split":
-        raise ValueError(f"via must be boundary, tree or split: {via!r}")
-    ranged = inside.where((F.col("side") == "R") | (F.col("other") < F.col("a"))).select("qid", "item_id", *both)
-    over = stab(index, queries.select("qid", "a")).join(queries, "qid").where("lo < a AND hi > b").select("qid", *HITS)
-    return ranged.union(over)
+    inside = _range_rows(index, _rank_ranges(index, queries))
+    return inside.where(right | (F.col("other") < F.col("a"))).select("qid", "item_id", *both)
+
+
+def _by_boundary(index: Index, queries: DataFrame) -> DataFrame:
+    return _ranged(index, queries).union(_prefix(index, queries)).distinct()
+
+
+def _by_split(index: Index, queries: DataFrame) -> DataFrame:
+    over = _stab_tree(index, queries.select("qid", "a")).join(queries, "qid").where("lo < a AND hi > b").select("qid", *HITS)
+    return _ranged(index, queries).union(over)
 
 
 def _by_tree(index: Index, queries: DataFrame) -> DataFrame:
+    """Per query one key range a level, and one of spike lists, met with the postings by bins of keys."""
+    _heap_only(index)
     h, s = index.height, index.n_slots
-    at_a = located(queries.select(F.col("qid").alias("pid"), F.col("a").alias("at")), index).select(F.col("pid").alias("qid"), F.col("r").alias("ra"), F.col("exact").alias("ea"))
-    at_b = located(queries.select(F.col("qid").alias("pid"), F.col("b").alias("at")), index).select(F.col("pid").alias("qid"), F.col("r").alias("rb"))
-    one = F.lit(1).cast("bigint")
+    at_a = _at(index, queries, "a").select("qid", F.col("at").alias("a"), F.col("r").alias("ra"), F.col("exact").alias("ea"))
+    at_b = _at(index, queries, "b").select("qid", F.col("at").alias("b"), F.col("r").alias("rb"))
     first, last = F.greatest(F.lit(0), F.when(F.col("ea"), F.col("ra") - 1).otherwise(F.col("ra"))), F.least(F.lit(s - 1), F.col("rb"))
     beyond = (F.col("ra") == index.n_endpoints - 1) & ~F.col("ea")
     spans = at_a.join(at_b, "qid").where(~beyond & (F.col("rb") >= 0)).withColumns({"first": first.cast("bigint"), "last": last.cast("bigint")})
-    none = F.array().cast("array<bigint>")
+    one = F.lit(1).cast("bigint")
 
     def level(j):
         base = F.call_function("shiftleft", one, F.lit(h) - j)
-        return F.sequence(base + F.call_function("shiftright", F.col("first"), j), base + F.call_function("shiftright", F.col("last"), j))
+        return F.struct((base + F.call_function("shiftright", F.col("first"), j)).alias("x"), (base + F.call_function("shiftright", F.col("last"), j)).alias("y"))
 
-    keys = F.when(F.col("first") <= F.col("last"), F.flatten(F.transform(F.sequence(F.lit(0), F.lit(h)), level))).otherwise(none) if s else none
     spike_first = F.when(F.col("ea"), F.col("ra")).otherwise(F.col("ra") + 1)
-    spikes = F.when(spike_first <= F.col("rb"), F.transform(F.sequence(spike_first, F.col("rb")), lambda r: -(r + 1))).otherwise(none)
-    asked = spans.select("qid", F.explode(F.concat(keys, spikes)).alias("node_key"))
-    return asked.join(index.postings, "node_key").select("qid", *HITS).distinct()
+    spikes = F.array(F.struct((-(F.col("rb") + 1)).alias("x"), (-(spike_first + 1)).alias("y")))
+    levels = F.when(F.col("first") <= F.col("last"), F.transform(F.sequence(F.lit(0), F.lit(h)), level)).otherwise(F.slice(spikes, 1, 0)) if s else F.slice(spikes, 1, 0)
+    ranges = spans.select("qid", "a", "b", F.explode(F.concat(levels, spikes)).alias("k")).select("qid", "a", "b", "k.x", "k.y").where("x <= y")
+    bins = ranges.withColumn("_bin", F.explode(F.sequence(F.shiftright("x", KEY_SHIFT), F.shiftright("y", KEY_SHIFT))))
+    hits = bins.join(index.postings.withColumn("_bin", F.shiftright("node_key", KEY_SHIFT)), "_bin").where("node_key BETWEEN x AND y")
+    if index.refine:
+        hits = hits.where("lo <= b AND hi >= a")
+    return hits.select("qid", *HITS).distinct()
 
 
 def overlap_pairs(index: Index, iv: DataFrame) -> DataFrame:
@@ -123,4 +174,4 @@ def theta(iv: DataFrame, queries: DataFrame) -> DataFrame:
     return queries.join(iv, (F.col("lo") <= F.col("b")) & (F.col("hi") >= F.col("a"))).select("qid", *HITS)
 
 
-__all__ = ["intersect", "located", "overlap_pairs", "stab", "theta", "_hits"]
+__all__ = ["intersect", "located", "overlap_pairs", "stab", "theta"]

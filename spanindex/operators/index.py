@@ -7,6 +7,7 @@ descent the keys of one level.
 
 from __future__ import annotations
 
+import time
 from dataclasses import dataclass, field, replace
 from functools import reduce
 
@@ -27,8 +28,19 @@ def _hits(side_rows: DataFrame) -> DataFrame:
 
 
 def effective(journal: DataFrame) -> DataFrame:
-    """item_id, lo, hi, op: the last operation on each triple."""
-    return journal.groupBy(*HITS).agg(F.max_by("op", "seq").alias("op"))
+    """item_id, lo, hi, op: the last operation on each triple; of several under one number an insert stands."""
+    return journal.groupBy(*HITS).agg(F.max_by("op", F.struct("seq", F.col("op") == "+")).alias("op"))
+
+
+def checked(iv: DataFrame, on_bad: str = "raise") -> DataFrame:
+    """Rows fit for an index: with id and both ends, the first not after the second.  Others raise, or go (on_bad = 'drop')."""
+    good = F.coalesce(F.col("item_id").isNotNull() & (F.col("lo") <= F.col("hi")), F.lit(False))
+    if on_bad == "drop":
+        return iv.select(*HITS).where(good)
+    if on_bad != "raise":
+        raise ValueError(f"on_bad must be raise or drop: {on_bad!r}")
+    hi = F.when(good, F.col("hi")).otherwise(F.raise_error(F.lit("an interval without id or end, or that ends before it begins")))
+    return iv.select("item_id", "lo", hi.alias("hi"))
 
 
 @dataclass
@@ -46,7 +58,11 @@ class Index:
     nodes: DataFrame | None = None
     journal: DataFrame | None = None  # seq, op, item_id, lo, hi since the tree was built
     pending: DataFrame | None = None  # the same, arrived while the index is frozen
-    refine: bool = False
+    refine: bool = False  # the tree's endpoints are those of a grid, so hits are compared by their own ends
+    options: dict = field(default_factory=dict)  # what the index was built with
+    ranked_boundary: DataFrame | None = None  # boundary rows with the rank of their key
+    key_ranks: DataFrame | None = None  # ranks of the boundary tier's keys; for a grid other than the tree's
+    key_cuts: list = field(default_factory=list)
 
     @property
     def n_slots(self) -> int:
@@ -90,18 +106,24 @@ class Index:
 
     # -- one tier
 
+    def _exact(self, hits: DataFrame, lo, hi) -> DataFrame:
+        """Tree hits as they are, or from a grid those that meet [lo, hi] themselves; each once."""
+        if self.refine:
+            hits = hits.where(relations.intersects(F.col("lo"), F.col("hi"), lo, hi))
+        return hits.select(*HITS).distinct()
+
     def _stab_boundary(self, b: DataFrame, a) -> DataFrame:
-        return _hits(store.scan(b, None, a, side="R", other_at_least=a)).distinct()
+        # each interval has one right-pointing row, so there is nothing to make distinct
+        return _hits(store.scan(b, None, a, side="R", other_at_least=a))
 
     def _isect_boundary(self, b: DataFrame, lo, hi) -> DataFrame:
-        inside, over = _hits(store.scan(b, lo, hi)), _hits(store.scan(b, None, lo, side="R", other_at_least=hi))
-        return inside.union(over).distinct()
+        """Ends inside, one row an interval, and right-pointing rows from before that reach beyond: disjoint, so no shuffle."""
+        inside = store.scan(b, lo, hi).where((F.col("side") == "R") | (F.col("other") < lo))
+        over = store.scan(b, None, lo, side="R", other_at_least=hi).where((F.col("key") < lo) & (F.col("other") > hi))
+        return _hits(inside).union(_hits(over))
 
     def _stab_tree(self, a) -> DataFrame:
-        hits = store.multi_get(self.postings, "node_key", self.path_keys(a)).select(*HITS)
-        if self.refine:
-            hits = hits.where(relations.alive(F.col("lo"), F.col("hi"), a))
-        return hits.distinct()
+        return self._exact(store.multi_get(self.postings, "node_key", self.path_keys(a)), a, a)
 
     def visited_ranges(self, lo, hi) -> list[tuple[int, int]]:
         """Node key ranges, a level each, of the nodes whose closed span meets [lo, hi]; then that of the spike lists."""
@@ -111,41 +133,58 @@ class Index:
             return []
         first = max(0, left - 1 if l_exact else left)
         last = min(self.n_slots - 1, right)
-        out = [((1 << (self.height - j)) + (first >> j), (1 << (self.height - j)) + (last >> j)) for j in range(self.height + 1)] if self.n_slots and first <= last else []
+        out = []
+        if self.n_slots and first <= last:
+            out = self._level_ranges(first, last)
         spike_first = left if l_exact else left + 1
         if spike_first <= right:
             out.append((-(right + 1), -(spike_first + 1)))
         return out
 
+    def _level_ranges(self, first: int, last: int) -> list[tuple[int, int]]:
+        if self.kind == "heap":
+            return [((1 << (self.height - j)) + (first >> j), (1 << (self.height - j)) + (last >> j)) for j in range(self.height + 1)]
+        # the paths to both ends bound each level; below a path's end its leaf's place does
+        left, right = self._balanced_path(first), self._balanced_path(last)
+        out = []
+        for d in range(self.height + 1):
+            x = left[d] if d < len(left) else (left[-1] + 1) << (d - len(left) + 1)
+            y = right[d] if d < len(right) else (right[-1] << (d - len(right) + 1)) - 1
+            if x <= y:
+                out.append((x, y))
+        return out
+
     def _isect_tree(self, lo, hi) -> DataFrame:
-        if self.kind != "heap":
-            return self._descend(lo, hi)
         ranges = self.visited_ranges(lo, hi)
         if not ranges:
             return self.postings.limit(0).select(*HITS)
-        hit = reduce(lambda x, y: x | y, [F.col("node_key").between(x, y) for x, y in ranges])
-        return self.postings.where(hit).select(*HITS).distinct()
-
-    def descend(self, lo, hi) -> tuple[list[int], int]:
-        """Keys of the nodes met level by level, one batched read a level, and the number of reads."""
-        nodes = self.nodes if self.nodes is not None else tree.spans(tree.heap_nodes(self.ranks, self.n_slots, self.height), self.ranks)
-        frontier, keys, rounds = [1], [], 0
-        while frontier:
-            met = [r[0] for r in store.multi_get(nodes, "node_key", frontier).where((F.col("s_lo") <= hi) & (F.col("s_hi") >= lo)).select("node_key").collect()]
-            keys += met
-            frontier = [c for k in met for c in (2 * k, 2 * k + 1)]
+        return self._exact(self.postings.where(store.any_of("node_key", ranges)), lo, hi)
+
+    def node_table(self) -> DataFrame:
+        """The nodes with their spans: those of the build, or for the power-of-two layout ones written at the first use."""
+        if self.nodes is None:
+            made = tree.spans(tree.heap_nodes(self.ranks, self.n_slots, self.height), self.ranks)
+            self.nodes = store.write_sorted(made, store.fresh_path(self.spark, "nodes"), ["node_key"])
+        return self.nodes
+
+    def descend(self, lo, hi) -> tuple[list[tuple[int, int]], int]:
+        """Ranges of the nodes met level by level, one read a level, and the number of reads.
+
+        The nodes of a level that meet an interval are neighbours, so only the two outer ones reach the driver.
+        """
+        nodes, frontier, met, rounds = self.node_table(), (1, 1), [], 0
+        while frontier and rounds <= self.height:
+            row = nodes.where(F.col("node_key").between(*frontier) & (F.col("s_lo") <= hi) & (F.col("s_hi") >= lo)).agg(F.min("node_key"), F.max("node_key")).first()
             rounds += 1
-            if rounds > self.height + 1:
-                break
-        return keys, rounds
+            frontier = (2 * row[0], 2 * row[1] + 1) if row[0] is not None else None
+            if row[0] is not None:
+                met.append((row[0], row[1]))
+        return met, rounds
 
     def _descend(self, lo, hi) -> DataFrame:
-        keys, _ = self.descend(lo, hi)
-        spikes = [r for r in self.visited_ranges(lo, hi) if r[0] < 0]
-        hit = F.col("node_key").isin(keys) if keys else F.lit(False)
-        for x, y in spikes:
-            hit = hit | F.col("node_key").between(x, y)
-        return self.postings.where(hit).select(*HITS).distinct()
+        met, _ = self.descend(lo, hi)
+        ranges = met + [r for r in self.visited_ranges(lo, hi) if r[0] < 0]
+        return self._exact(self.postings.where(store.any_of("node_key", ranges)), lo, hi)
 
     # -- both tiers
 
@@ -163,7 +202,7 @@ class Index:
         return _hits(inside).union(over.select(*HITS).distinct())
 
     def _isect_scan(self, lo, hi) -> DataFrame:
-        return _hits(self.boundary.where("side = 'R'")).where(relations.intersects(F.col("lo"), F.col("hi"), lo, hi)).distinct()
+        return _hits(self.boundary.where("side = 'R'")).where(relations.intersects(F.col("lo"), F.col("hi"), lo, hi))
 
     # -- updates
 
@@ -201,6 +240,9 @@ class Index:
     def _isect_boundary_fresh(self, lo, hi) -> DataFrame:
         return self._fresh(self._isect_boundary(self.boundary, lo, hi), self._inserted(relations.intersects(F.col("lo"), F.col("hi"), lo, hi)))
 
+    def _scan_fresh(self, lo, hi) -> DataFrame:
+        return self.current().where(relations.intersects(F.col("lo"), F.col("hi"), lo, hi))
+
     # -- routing
 
     def estimate(self, lo, hi) -> float:
@@ -211,27 +253,43 @@ class Index:
         return max(0.0, below(self.histogram.get("lo", []), hi, True) - below(self.histogram.get("hi", []), lo, False))
 
     def route(self, lo, hi, cut: float = 0.6) -> str:
+        """The plan that 'auto' takes."""
         if self.changes() is not None:
             return "fresh"
+        if self.low is None:  # nothing is there to be found
+            return "scan"
         if lo == hi:
             return "tree"
         if (lo <= self.low and hi >= self.high) or self.estimate(lo, hi) > cut:
             return "scan"
         return "split"
 
+    def explain_route(self, lo, hi) -> dict:
+        """The plan that 'auto' takes, and what it is chosen by."""
+        return {"plan": self.route(lo, hi), "estimated_share": self.estimate(lo, hi), "low": self.low, "high": self.high, "changed": self.changes() is not None}
+
     # -- queries
 
+    #: What answers for a plan of one or both tiers once there are changes.
+    FRESH = {"scan": "scan_fresh", "boundary": "boundary_fresh", "tree": "fresh", "tree_descent": "fresh", "split": "fresh"}
+
     def stab(self, a, via: str = "auto") -> DataFrame:
+        """Intervals alive at a.  With changes every plan answers as of now; ``with_changes(None)`` is the index as of its build."""
         if via == "auto":
-            via = "fresh" if self.changes() is not None else "tree"
-        plans = {"scan": lambda: self._isect_scan(a, a), "boundary": lambda: self._stab_boundary(self.boundary, a), "tree": lambda: self._stab_tree(a), "split": lambda: self._stab_tree(a), "tree_descent": lambda: self._descend(a, a), "fresh": lambda: self._stab_fresh(a)}
+            via = "scan" if self.low is None else "tree"
+        if self.changes() is not None:
+            via = self.FRESH.get(via, via)
+        plans = {"scan": lambda: self._isect_scan(a, a), "boundary": lambda: self._stab_boundary(self.boundary, a), "tree": lambda: self._stab_tree(a), "split": lambda: self._stab_tree(a), "tree_descent": lambda: self._descend(a, a), "fresh": lambda: self._stab_fresh(a), "boundary_fresh": lambda: self._isect_boundary_fresh(a, a), "scan_fresh": lambda: self._scan_fresh(a, a)}
         return plans[via]()
 
     def intersect(self, a, b, via: str = "auto", stab_at="left") -> DataFrame:
+        """Intervals that meet [a, b]; changes count as in ``stab``."""
         if a > b:
             raise ValueError("a query must not end before it begins")
         if via == "auto":
             via = self.route(a, b)
+        if self.changes() is not None:
+            via = self.FRESH.get(via, via)
         plans = {
             "scan": lambda: self._isect_scan(a, b),
             "boundary": lambda: self._isect_boundary(self.boundary, a, b),
@@ -240,64 +298,135 @@ class Index:
             "split": lambda: self._isect_split(a, b, stab_at),
             "fresh": lambda: self._isect_fresh(a, b),
             "boundary_fresh": lambda: self._isect_boundary_fresh(a, b),
+            "scan_fresh": lambda: self._scan_fresh(a, b),
         }
         return plans[via]()
 
     def contained(self, a, b) -> DataFrame:
-        return _hits(store.scan(self.boundary, a, b, side="R").where(F.col("other") <= b)).distinct()
+        found = _hits(store.scan(self.boundary, a, b, side="R").where(F.col("other") <= b))
+        return found if self.changes() is None else self._fresh(found, self._inserted(relations.contained(F.col("lo"), F.col("hi"), a, b)))
 
     def covering(self, a, b) -> DataFrame:
-        return self._stab_tree(a).where(F.col("hi") >= b)
+        return self.stab(a).where(F.col("hi") >= b)
 
     def exists(self, a, b) -> bool:
         return not self.intersect(a, b, via="split").limit(1).isEmpty()
 
+    def count(self, a, b, via: str = "auto") -> int:
+        return self.intersect(a, b, via).count()
+
+    def batch_stab(self, queries: DataFrame, via: str = "tree") -> DataFrame:
+        from . import batch
+
+        return batch.stab(self, queries, via)
+
+    def batch_intersect(self, queries: DataFrame, via: str = "split") -> DataFrame:
+        from . import batch
+
+        return batch.intersect(self, queries, via)
+
+    def stats(self) -> dict:
+        """Sizes of the index: endpoints, slots, tree height, rows of each tier."""
+        rows = {name: df.count() for name, df in (("boundary", self.boundary), ("postings", self.postings))}
+        return {"endpoints": self.n_endpoints, "slots": self.n_slots, "height": self.height, **rows, "changes": 0 if self.changes() is None else self.changes().count()}
+
+    def costs(self, a, b) -> dict:
+        """Rows that each plan would read for [a, b]: nodes of the tree plan, keys of a stab, boundary rows of range and prefix part."""
+        ranges = self.visited_ranges(a, b)
+        part = self.boundary.agg(F.count_if(F.col("key").between(a, b)), F.count_if((F.col("key") <= a) & (F.col("side") == "R"))).first()
+        return {"tree_nodes": sum(y - x + 1 for x, y in ranges if x > 0), "stab_keys": len(self.path_keys(a)), "range_rows": part[0], "prefix_rows": part[1]}
+
     def with_changes(self, journal: DataFrame | None, pending: DataFrame | None = None) -> Index:
         return replace(self, journal=journal, pending=pending)
 
 
-def build(iv: DataFrame, path: str | None = None, kind: str = "heap", m: int = 16, extra: list | None = None, granule: int | None = None) -> Index:
+def build(iv: DataFrame, path: str | None = None, kind: str = "heap", m: int | None = None, extra: list | None = None, granule: int | None = None, on_bad: str = "raise", timings: dict | None = None) -> Index:
     """Builds both tiers below ``path`` (by default a fresh folder of the shared one), every tier written before the next reads it.
 
-    ``granule``: build the tree over a grid that coarse, with exact answers by comparing the hits' own ends.
+    ``m``: slices of the endpoints, by default from their number.  ``granule``: build the tree over a grid that coarse, with exact answers by comparing
+    the hits' own ends.  ``on_bad``: see ``checked``.  ``timings`` gets the seconds of each part.
     """
     spark = iv.sparkSession
     path = (path or store.fresh_path(spark, "index")).rstrip("/")
+    files = store.Files(spark, path)
+    clock = [time.perf_counter()]
+
+    def lap(name: str) -> None:
+        clock.append(time.perf_counter())
+        if timings is not None:
+            timings[name] = round(clock[-1] - clock[-2], 3)
+
     # an interval is its whole triple: repeated rows are one, so the shuffle-free plans need no distinct
-    b = store.write_sorted(tree.boundary(iv.select(*HITS).distinct()), f"{path}/boundary", ["key", "other"], partition_by="side")
-    b = b.select("side", "key", "item_id", "other")
-    slotted = b
-    if granule:
-        slotted = b.withColumn("key", F.when(F.col("side") == "R", F.floor(F.col("key") / granule) * granule).otherwise(F.ceil(F.col("key") / granule) * granule))
-    keys = tree.endpoints(slotted, extra)
-    cuts = tree.splitters(keys, m)
-    ranks = store.write_sorted(tree.rank(keys, cuts), f"{path}/ranks", ["key"])
-    n, low, high = ranks.agg(F.count("*"), F.min("key"), F.max("key")).first()
-    h = layout.height(max(0, n - 1))
-    rows = _hits(b.where("side = 'R'"))
+    rows = store.write(checked(iv, on_bad).distinct(), f"{path}/_rows")
+    n_rows = rows.count()
+    slices = m or tree.slices(2 * n_rows)
+    ends = lambda lo, hi: rows.select(F.explode(F.array(lo, hi)).alias("key")).distinct()
+    lap("rows")
+    key_cuts = tree.splitters(rows.select(F.explode(F.array("lo", "hi")).alias("key")), slices)
+    keys = ends(F.col("lo"), F.col("hi"))
+    if extra:
+        keys = keys.union(spark.createDataFrame([(x,) for x in extra], keys.schema)).distinct()
+    key_ranks = store.write_sorted(tree.rank(keys, key_cuts), f"{path}/ranks", ["key"])
+    lap("ranks")
+    ranked = store.write(tree.ranked(rows, key_ranks), f"{path}/_ranked")
+    b = store.write_sorted(tree.ranked_boundary(ranked), f"{path}/boundary", ["key", "other"], partition_by="side")
+    lap("boundary")
+    ranks, cuts = key_ranks, key_cuts
     if granule:
-        rounded = rows.withColumns({"_lo": F.floor(F.col("lo") / granule) * granule, "_hi": F.ceil(F.col("hi") / granule) * granule})
+        down, up = F.floor(F.col("lo") / granule) * granule, F.ceil(F.col("hi") / granule) * granule
+        cuts = tree.splitters(rows.select(F.explode(F.array(down, up)).alias("key")), slices)
+        ranks = store.write_sorted(tree.rank(ends(down, up), cuts), f"{path}/grid_ranks", ["key"])
+        rounded = rows.withColumns({"_lo": down, "_hi": up})
         ranked = rounded.join(ranks.toDF("_lo", "p"), "_lo").join(ranks.toDF("_hi", "q"), "_hi").select("item_id", "lo", "hi", "p", "q")
-    else:
-        ranked = tree.ranked(rows, ranks)
-    nodes = None
+    n = ranks.count()
+    low, high = key_ranks.agg(F.min("key"), F.max("key")).first()
     if kind == "heap":
-        posts = tree.postings(ranked, h)
+        posts = tree.postings(ranked, layout.height(max(0, n - 1)))
     else:
         posts = tree.balanced_postings(ranked, max(0, n - 1))
-        nodes = store.write_sorted(tree.spans(tree.balanced_nodes(spark, max(0, n - 1), m), ranks), f"{path}/nodes", ["node_key"])
-    posts = store.write_sorted(posts, f"{path}/postings", ["node_key", "item_id"])
+        store.write_sorted(tree.spans(tree.balanced_nodes(spark, max(0, n - 1), slices), ranks), f"{path}/nodes", ["node_key"])
+    store.write_sorted(posts, f"{path}/postings", ["node_key", "item_id"])
+    lap("tree")
     steps = [i / 200 for i in range(1, 200)]
     hist = rows.agg(F.percentile_approx("lo", steps, 10000), F.percentile_approx("hi", steps, 10000)).first()
-    manifest = {"n_endpoints": n, "cuts": cuts, "low": low, "high": high, "histogram": {"lo": hist[0] or [], "hi": hist[1] or []}, "kind": kind, "refine": bool(granule), "root": 1}
-    store.Files(spark, path).put_json("manifest.json", manifest)
-    return Index(spark, b, ranks, posts, n, cuts, low, high, manifest["histogram"], kind, nodes, refine=bool(granule))
+    options = {"kind": kind, "m": m, "extra": extra, "granule": granule}
+    files.put_json("manifest.json", {"n_endpoints": n, "cuts": cuts, "key_cuts": key_cuts, "low": low, "high": high, "histogram": {"lo": hist[0] or [], "hi": hist[1] or []}, "root": 1, "options": options, "types": [f.dataType.simpleString() for f in rows.select("item_id", "lo").schema]})
+    files.delete("_rows")
+    files.delete("_ranked")
+    lap("histogram")
+    return open_index(spark, path)
 
 
 def open_index(spark: SparkSession, path: str) -> Index:
-    """An index that ``build`` has written; tier schemas come from the files."""
+    """An index that ``build`` has written."""
     path = path.rstrip("/")
     m = store.Files(spark, path).get_json("manifest.json")
-    read = lambda name: spark.read.parquet(f"{path}/{name}")
-    nodes = read("nodes") if m["kind"] != "heap" else None
-    return Index(spark, read("boundary").select("side", "key", "item_id", "other"), read("ranks"), read("postings"), m["n_endpoints"], m["cuts"], m["low"], m["high"], m["histogram"], m["kind"], nodes, refine=m["refine"])
+    item, key = m["types"]
+    schemas = {
+        "ranks": f"key {key}, rank bigint",
+        "grid_ranks": "key bigint, rank bigint",
+        "boundary": f"side string, key {key}, item_id {item}, other {key}, rank bigint",
+        "postings": f"node_key bigint, item_id {item}, lo {key}, hi {key}",
+        "nodes": f"node_key bigint, depth bigint, p bigint, q bigint, s_lo {'bigint' if m['options']['granule'] else key}, s_hi {'bigint' if m['options']['granule'] else key}",
+    }
+    read = lambda name: spark.read.schema(schemas[name]).parquet(f"{path}/{name}")
+    options = m["options"]
+    key_ranks, ranked = read("ranks"), read("boundary")
+    return Index(
+        spark,
+        ranked.select("side", "key", "item_id", "other"),
+        read("grid_ranks") if options["granule"] else key_ranks,
+        read("postings"),
+        m["n_endpoints"],
+        m["cuts"],
+        m["low"],
+        m["high"],
+        m["histogram"],
+        options["kind"],
+        read("nodes") if options["kind"] != "heap" else None,
+        refine=bool(options["granule"]),
+        options=options,
+        ranked_boundary=ranked,
+        key_ranks=key_ranks,
+        key_cuts=m["key_cuts"],
+    )

@@ -1,12 +1,12 @@
 """A maintained index on disk: journalled changes, freeze, rebuild, replay, swap, purge.
 
-Below its folder stand generations (an index each), journals (a folder of change files each) and state.json, the only file that
-is ever replaced.  Changes are rows (seq, op, item_id, lo, hi) with increasing positive seq; they are appended under a batch
-id, so committing a batch again changes nothing.
+Below its folder stand generations (an index each), journals (a folder of change files each), a ledger of batch ids, and the state, whose newest
+version counts.  Changes are rows (seq, op, item_id, lo, hi) with increasing positive seq; they are appended under a batch
+id, so committing a batch again changes nothing: its folder in the journal shows it until a rebuild, the ledger ever after.
 
 States: live (changes go to the current journal) -> frozen (they go to a pending journal while the next generation is built) -> live again
 on the new generation with the pending journal as its current one.  A crash in between leaves the old generation in
-force; ``rebuild`` starts over.
+force; ``rebuild`` starts over.  One process at a time changes a folder; any number may read it.
 """
 
 from __future__ import annotations
@@ -52,14 +52,22 @@ class Maintained:
         return "seq bigint, op string, " + ", ".join(f"{c} {t}" for c, t in zip(HITS, self.state["types"], strict=True))
 
     def _journal(self, name: str | None) -> DataFrame | None:
-        found = [f"{self.path}/{name}/{b}" for b in self.files.names(name)] if name else []
+        # a batch counts once it is whole
+        found = [f"{self.path}/{name}/{b}" for b in self.files.names(name) if self.files.exists(f"{name}/{b}/_SUCCESS")] if name else []
         return self.spark.read.schema(self._schema()).parquet(*found) if found else None
 
+    def known(self, batch: str) -> bool:
+        """Whether a batch has been committed, in whichever generation."""
+        s = self.state
+        return self.files.exists(f"ledger/{batch}") or any(self.files.exists(f"{j}/{batch}/_SUCCESS") for j in (s["journal"], s["pending"]) if j)
+
     def apply(self, ops: DataFrame, batch: str) -> bool:
         """Appends a batch of changes; False if that batch is there already."""
+        if not batch or "/" in batch or batch[0] in "._":
+            raise ValueError(f"not usable as a batch id: {batch!r}")
         s = self.state
         folder = s["pending"] if s["state"] == "frozen" else s["journal"]
-        if any(self.files.exists(f"{j}/{batch}/_SUCCESS") for j in (s["journal"], s["pending"]) if j):
+        if self.known(batch):
             return False
         columns = [F.col("seq").cast("bigint"), F.col("op").cast("string"), *[F.col(c).cast(t) for c, t in zip(HITS, s["types"], strict=True)]]
         ops.select(*columns).write.mode("overwrite").parquet(f"{self.path}/{folder}/{batch}")
@@ -103,12 +111,16 @@ class Maintained:
         s = self.state
         frozen = open_index(self.spark, f"{self.path}/generation-{s['generation']}").with_changes(self._journal(s["journal"]))
         path = f"{self.path}/generation-{s['generation'] + 1}"
-        build(frozen.current(), path, kind=frozen.kind)
+        build(frozen.current(), path, **frozen.options)
         return path
 
     def swap(self) -> None:
         """Publishes the next generation; changes that arrived meanwhile keep their numbers and become its journal."""
         s = self.state
+        # before the journal can be purged its batches are in the ledger; to note them twice does no harm
+        for batch in self.files.names(s["journal"]):
+            if self.files.exists(f"{s['journal']}/{batch}/_SUCCESS"):
+                self.files.touch(f"ledger/{batch}")
         self.files.put_json("state.json", s | {"generation": s["generation"] + 1, "state": "live", "journal": s["pending"], "pending": None})
 
     def purge(self) -> None:

@@ -46,20 +46,43 @@ class Files:
     def delete(self, name: str) -> None:
         self._fs.delete(self._path(f"{self.base}/{name}"), True)
 
+    def touch(self, name: str) -> None:
+        self._fs.create(self._path(f"{self.base}/{name}"), True).close()
+
+    def _versions(self, name: str) -> list[int]:
+        stem = name.removesuffix(".json")
+        numbers = [n[len(stem) + 1 : -5] for n in self.names(".") if n.startswith(f"{stem}-") and n.endswith(".json")]
+        return sorted(int(n) for n in numbers if n.isdigit())
+
     def put_json(self, name: str, value: dict) -> None:
-        """Written aside and renamed, so a reader sees the old or the new version, never a part."""
-        aside = self._path(f"{self.base}/{name}.{uuid.uuid4().hex}")
+        """Published as the next numbered version by one rename; a reader takes the highest, so a stop at any point leaves the old one or the new one.
+
+        The version before is kept for readers that have just looked; older ones go.
+        """
+        stem, have = name.removesuffix(".json"), self._versions(name)
+        aside = self._path(f"{self.base}/_{stem}.{uuid.uuid4().hex}")
         out = self._fs.create(aside, True)
         out.write(bytearray(json.dumps(value).encode()))
         out.close()
-        final = self._path(f"{self.base}/{name}")
-        self._fs.delete(final, False)
-        if not self._fs.rename(aside, final):
-            raise OSError(f"cannot publish {name}")
+        final = self._path(f"{self.base}/{stem}-{have[-1] + 1 if have else 0:09d}.json")
+        if self._fs.exists(final) or not self._fs.rename(aside, final):
+            raise OSError(f"another writer has published {name}")
+        for n in have[:-1]:
+            self.delete(f"{stem}-{n:09d}.json")
 
     def get_json(self, name: str) -> dict:
-        path = f"{self.base}/{name}"
-        return json.loads("\n".join(r[0] for r in self.spark.read.text(path).collect()))
+        have = self._versions(name)
+        if not have:
+            raise FileNotFoundError(f"{self.base}/{name}")
+        stream = self._fs.open(self._path(f"{self.base}/{name.removesuffix('.json')}-{have[-1]:09d}.json"))
+        try:
+            return json.loads(self.spark._jvm.org.apache.commons.io.IOUtils.toString(stream, "UTF-8"))
+        finally:
+            stream.close()
+
+    def size(self, name: str) -> int:
+        """Bytes below a folder."""
+        return self._fs.getContentSummary(self._path(f"{self.base}/{name}")).getLength()
 
 
 def write_sorted(df: DataFrame, path: str, keys: list[str], partition_by: str | None = None, n: int | None = None) -> DataFrame:
@@ -67,23 +90,49 @@ def write_sorted(df: DataFrame, path: str, keys: list[str], partition_by: str |
     ranged = df.repartitionByRange(n, *keys) if n else df.repartitionByRange(*keys)
     writer = ranged.sortWithinPartitions(*keys).write.mode("overwrite").option("parquet.block.size", 8 << 20)
     (writer.partitionBy(partition_by) if partition_by else writer).parquet(path)
-    return df.sparkSession.read.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def write(df: DataFrame, path: str) -> DataFrame:
+    """An intermediate table, anew."""
+    df.write.mode("overwrite").parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
 def write_append(df: DataFrame, path: str, partition_by: str | None = None) -> DataFrame:
     """Direct write: no ordering step, files as they come."""
     writer = df.write.mode("append")
     (writer.partitionBy(partition_by) if partition_by else writer).parquet(path)
-    return df.sparkSession.read.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
 def get(tier: DataFrame, column: str, key) -> DataFrame:
     return tier.where(F.col(column) == key)
 
 
+def any_of(column: str, ranges: list[tuple]) -> Column:
+    """Column within one of the closed ranges: comparisons that reach the files' statistics, where a long IN list would be widened to one range."""
+    hit = [F.col(column) == x if x == y else F.col(column).between(x, y) for x, y in ranges]
+    while len(hit) > 1:  # a balanced tree, so that no pass recurses deeply
+        hit = [a | b for a, b in zip(hit[::2], hit[1::2])] + (hit[-1:] if len(hit) % 2 else [])
+    return hit[0] if hit else F.lit(False)
+
+
+def gathered(keys: list[int], most: int = 128) -> list[tuple[int, int]]:
+    """At most so many ranges that hold all keys, cut at the widest gaps."""
+    keys = sorted(set(keys))
+    gaps = sorted(range(1, len(keys)), key=lambda i: keys[i - 1] - keys[i])[: most - 1]
+    cuts = [0, *sorted(gaps), len(keys)]
+    return [(keys[a], keys[b - 1]) for a, b in zip(cuts[:-1], cuts[1:], strict=True)]
+
+
 def multi_get(tier: DataFrame, column: str, keys: list) -> DataFrame:
     """Batched point reads: the keys sorted and distinct, answered by one scan that skips files and row groups."""
-    return tier.where(F.col(column).isin(sorted(set(keys)))) if keys else tier.limit(0)
+    if not keys:
+        return tier.limit(0)
+    ranges = gathered(keys) if isinstance(keys[0], int) else [(k, k) for k in sorted(set(keys))]
+    found = tier.where(any_of(column, ranges))
+    return found if all(x == y for x, y in ranges) else found.where(F.col(column).isin(sorted(set(keys))))
 
 
 def scan(tier: DataFrame, low=None, high=None, column: str = "key", side: str | None = None, other_at_least=None) -> DataFrame:
@@ -100,10 +149,3 @@ def scan(tier: DataFrame, low=None, high=None, column: str = "key", side: str |
     for c in conditions:
         tier = tier.where(c)
     return tier
-
-
-def latest(df: DataFrame, keys: list[str], seq: str = "seq") -> DataFrame:
-    """Of the versions of each key the newest."""
-    rest = [c for c in df.columns if c not in keys]
-    newest = df.groupBy(*keys).agg(F.max_by(F.struct(*rest), F.col(seq)).alias("v"))
-    return newest.select(*keys, *[F.col(f"v.{c}").alias(c) for c in rest])

@@ -37,16 +37,35 @@ def endpoints(b: DataFrame, extra: list | None = None) -> DataFrame:
     return keys
 
 
+#: Endpoints that one task sorts.
+SLICE = 1 << 18
+
+
+def slices(n_keys: int) -> int:
+    """Slices for so many endpoints, a power of two, at least 16."""
+    return max(16, 1 << (-(-n_keys // SLICE) - 1).bit_length())
+
+
 def splitters(keys: DataFrame, m: int) -> list:
     """At most m - 1 values that cut the keys in parts of about one size."""
-    found = keys.agg(F.percentile_approx("key", [i / m for i in range(1, m)], 10000)).first()[0] if m > 1 else []
+    found = keys.agg(F.percentile_approx("key", [i / m for i in range(1, m)], max(10000, 16 * m))).first()[0] if m > 1 else []
     return sorted(set(found or []))
 
 
 def bucket_of(key: Column, cuts: list) -> Column:
+    """How many cuts are at most the key: few are counted, many searched by halving."""
     if not cuts:
         return F.lit(0)
-    return F.size(F.filter(F.array(*[F.lit(c) for c in cuts]), lambda c: c <= key))
+    if len(cuts) <= 32:
+        return F.size(F.filter(F.array(*[F.lit(c) for c in cuts]), lambda c: c <= key))
+
+    def search(a: int, b: int) -> Column:
+        if b - a <= 8:
+            return F.lit(a) + F.size(F.filter(F.array(*[F.lit(c) for c in cuts[a:b]]), lambda c: c <= key)) if a < b else F.lit(a)
+        mid = (a + b) // 2
+        return F.when(key < cuts[mid], search(a, mid)).otherwise(search(mid + 1, b))
+
+    return search(0, len(cuts))
 
 
 def rank(keys: DataFrame, cuts: list) -> DataFrame:
@@ -138,6 +157,13 @@ def _subtree(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             key, depth, p, q = np.r_[2 * key, 2 * key + 1], np.r_[depth, depth] + 1, np.r_[p, mid], np.r_[mid, q]
 
 
+def ranked_boundary(iv_ranked: DataFrame) -> DataFrame:
+    """The boundary tier's rows with the rank of their key."""
+    at_left = F.struct(F.lit("R").alias("side"), F.col("lo").alias("key"), "item_id", F.col("hi").alias("other"), F.col("p").alias("rank"))
+    at_right = F.struct(F.lit("L").alias("side"), F.col("hi").alias("key"), "item_id", F.col("lo").alias("other"), F.col("q").alias("rank"))
+    return iv_ranked.select(F.explode(F.array(at_left, at_right)).alias("r")).select("r.*")
+
+
 def balanced_nodes(spark: SparkSession, n_slots: int, m: int = 16) -> DataFrame:
     """node_key, depth, p, q of the balanced tree: a crown over m slices, and each slice's subtree built in a task of its own."""
     top = layout.crown(n_slots, m)

@@ -34,11 +34,11 @@ def index_of(spark: SparkSession, sf_dir: str, name: str, **options) -> ix.Index
     return _once(spark, sf_dir, ("index", name, *sorted(options.items())), lambda: ix.build(FIXTURES[name].make(spark, sf_dir), **options))
 
 
-def changed_index(spark: SparkSession, sf_dir: str, pct: int = 75, full: bool = True, frozen: bool = False) -> ix.Index:
-    iv = FIXTURES["event_versions"].make(spark, sf_dir)
+def changed_index(spark: SparkSession, sf_dir: str, pct: int = 75, full: bool = True, frozen: bool = False, name: str = "event_versions") -> ix.Index:
+    iv = FIXTURES[name].make(spark, sf_dir)
     base, ops = workload.operations(iv, pct, full)
-    index = _once(spark, sf_dir, ("changed", pct), lambda: ix.build(base))
-    ops = _once(spark, sf_dir, ("ops", pct, full), lambda: store.write_append(ops, store.fresh_path(spark, "ops")))
+    index = _once(spark, sf_dir, ("changed", name, pct), lambda: ix.build(base))
+    ops = _once(spark, sf_dir, ("ops", name, pct, full), lambda: store.write_append(ops, store.fresh_path(spark, "ops")))
     return index.with_changes(ops.where("seq <= 3"), ops.where("seq > 3")) if frozen else index.with_changes(ops)
 
 
@@ -244,6 +244,22 @@ for _set, _qs in SETS.items():
         add(_key, f"WITH {_qs.sql()} {ANSWER}")(lambda s, d, q=_qs, v=_via: (i := index_of(s, d, q.fixture)).intersect(*q.bounds(i), via=v))
 
 
+#: Grids coarser than most intervals, so that every hit has to be compared.
+GRIDS = {"narrow": DAY, "wide": DAY, "ship": 7, "orders7": 30}
+for _set, _granule in GRIDS.items():
+    for _via in ("tree", "split", "tree_descent", "boundary", "auto"):
+        _qs = SETS[_set]
+        add(f"isect_grid_{_via}_{_set}", f"WITH {_qs.sql()} {ANSWER}")(lambda s, d, q=_qs, g=_granule, v=_via: (i := index_of(s, d, q.fixture, granule=g)).intersect(*q.bounds(i), via=v))
+for _set, _granule in (("events", DAY), ("ship", 7)):
+    for _via in ("tree", "tree_descent"):
+        _qs = STABS[_set]
+        add(f"stab_grid_{_via}_{_set}", f"WITH {_qs.sql()} {ANSWER}")(lambda s, d, q=_qs, g=_granule, v=_via: (i := index_of(s, d, q.fixture, granule=g)).stab(q.bounds(i)[0], v))
+for _set in ("narrow", "ship"):
+    for _via in ("tree", "tree_descent"):
+        _qs = SETS[_set]
+        add(f"isect_balanced_{_via}_{_set}", f"WITH {_qs.sql()} {ANSWER}")(lambda s, d, q=_qs, v=_via: (i := index_of(s, d, q.fixture, kind="balanced")).intersect(*q.bounds(i), via=v))
+
+
 def _by_sql(s: SparkSession, i: ix.Index, a, b, view: str) -> DataFrame:
     i.boundary.where("side = 'R'").select("item_id", F.col("key").alias("lo"), F.col("other").alias("hi")).createOrReplaceTempView(view)
     return baselines.sql_scan(s, view, a, b)
@@ -293,6 +309,9 @@ for _name, _width in WIDTHS.items():
 for _name, _sel in (("skew2", (2, 100)), ("skew25", (25, 100)), ("skew75", (75, 100))):
     for _via in ("boundary", "tree", "split"):
         add(f"batch_isect_{_name}_{_via}", f"WITH {_iv('event_skew')}, {workload.calibrated_sql(_sel)} {_PER}")(lambda s, d, x=_sel, v=_via: (lambda i: _counts(batch.intersect(i, workload.calibrated(i, x), v)))(index_of(s, d, "event_skew")))
+for _via in ("boundary", "tree", "split"):
+    add(f"batch_grid_{_via}", f"{_TRACE['narrow']} {_PER}")(lambda s, d, v=_via: _counts(batch.intersect(index_of(s, d, "event_versions", granule=DAY), _trace(s, d, WIDTHS["narrow"]), v)))
+add("batch_grid_stab", f"{_TRACE['instant']} SELECT DISTINCT qid, item_id, lo, hi FROM queries, iv WHERE lo <= a AND hi >= a")(lambda s, d: batch.stab(index_of(s, d, "event_versions", granule=DAY), _trace(s, d, 0).select("qid", "a")))
 add("base_theta", f"{_TRACE['narrow']} SELECT qid, item_id, lo, hi FROM queries, iv WHERE lo <= b AND hi >= a")(lambda s, d: batch.theta(fixtures.event_versions(s, d), F.broadcast(_trace(s, d, WIDTHS["narrow"]))))
 add("query_selectivity", f"{_TRACE['narrow']}, c AS ({_PER}) SELECT qid, n, (SELECT count(*) FROM (SELECT DISTINCT item_id, lo, hi FROM iv)) AS n_all FROM c")(lambda s, d: (lambda i: _counts(batch.intersect(i, _trace(s, d, WIDTHS["narrow"]))).crossJoin(F.broadcast(fixtures.event_versions(s, d).distinct().agg(F.count("*").alias("n_all")))))(index_of(s, d, "event_versions")))
 add("overlap_pairs", f"WITH {_iv('sessions')} SELECT x.item_id AS id_a, y.item_id AS id_b FROM iv x JOIN iv y ON x.item_id < y.item_id AND x.lo <= y.hi AND y.lo <= x.hi")(lambda s, d: batch.overlap_pairs(index_of(s, d, "sessions"), fixtures.user_sessions(s, d)))
@@ -314,6 +333,23 @@ add("isect_boundary_fresh", f"{_OPS} {_NOW}")(lambda s, d: changed_index(s, d).i
 add("isect_frozen", f"{_OPS} {_NOW}")(lambda s, d: changed_index(s, d, frozen=True).intersect(*_asked(s, d, _NARROW), via="fresh"))
 add("journal_effective", f"{_OPS} SELECT item_id, lo, hi, arg_max(op, seq) AS op FROM ops WHERE seq > 0 GROUP BY item_id, lo, hi")(lambda s, d: ix.effective(changed_index(s, d).journal))
 add("compacted_boundary", f"{_OPS} SELECT 'R' AS side, lo AS key, item_id, hi AS other FROM now UNION ALL SELECT 'L', hi, item_id, lo FROM now")(lambda s, d: maintenance.compact(changed_index(s, d), store.fresh_path(s, "compacted")))
+for _set in ("orders7", "orders365", "ship", "skew25"):
+    _qs = SETS[_set]
+    _one = f"WITH {_qs.sql()}, {workload.operations_sql(75)} {_NOW}"
+    _ask = lambda s, d, q, **how: (changed_index(s, d, name=q.fixture, **how), *q.bounds(index_of(s, d, q.fixture)))
+    for _via in ("fresh", "boundary_fresh"):
+        add(f"isect_{_via}_{_set}", _one)(lambda s, d, q=_qs, v=_via: (lambda i, a, b: i.intersect(a, b, via=v))(*_ask(s, d, q)))
+    add(f"isect_frozen_{_set}", _one)(lambda s, d, q=_qs: (lambda i, a, b: i.intersect(a, b))(*_ask(s, d, q, frozen=True)))
+    add(f"q_contained_fresh_{_set}", f"WITH {_qs.sql()}, {workload.operations_sql(75)} SELECT DISTINCT item_id, lo, hi FROM now, p WHERE lo >= a AND hi <= b")(lambda s, d, q=_qs: (lambda i, a, b: i.contained(a, b))(*_ask(s, d, q)))
+    add(f"q_covering_fresh_{_set}", f"WITH {_qs.sql()}, {workload.operations_sql(75)} SELECT DISTINCT item_id, lo, hi FROM now, p WHERE lo <= a AND hi >= b")(lambda s, d, q=_qs: (lambda i, a, b: i.covering(a, b))(*_ask(s, d, q)))
+for _set in ("orders", "ship", "skew"):
+    _qs = STABS[_set]
+    for _via in ("fresh", "boundary", "tree", "scan"):
+        add(f"stab_changed_{_via}_{_set}", f"WITH {_qs.sql()}, {workload.operations_sql(75)} {_NOW}")(lambda s, d, q=_qs, v=_via: changed_index(s, d, name=q.fixture).stab(q.bounds(index_of(s, d, q.fixture))[0], v))
+add("any_alive_fresh", f"{_OPS} SELECT count(*) > 0 AS any_alive FROM now, p WHERE lo <= b AND hi >= a")(lambda s, d: _rows(s, [(changed_index(s, d).exists(*_asked(s, d, _NARROW)),)], "any_alive boolean"))
+_NOW_PER = f"{_TRACE['narrow']}, {workload.operations_sql(75)} SELECT qid, count(*) AS n FROM (SELECT DISTINCT qid, item_id, lo, hi FROM queries, now WHERE lo <= b AND hi >= a) GROUP BY qid"
+for _via in ("boundary", "tree", "split"):
+    add(f"batch_fresh_{_via}", _NOW_PER)(lambda s, d, v=_via: _counts(batch.intersect(changed_index(s, d), _trace(s, d, WIDTHS["narrow"]), v)))
 for _pct in (10, 25, 50, 75, 90):
     for _name, _width in WIDTHS.items():
         _qs = STABS["events"] if _name == "instant" else SETS[_name]

@@ -39,13 +39,21 @@ def _finish(stream: DataFrame, mode: str = "append") -> DataFrame:
 
 
 def _stream_versions(spark: SparkSession, sf_dir: str, late: bool = False) -> DataFrame:
-    log = _finish(versions.versions(_replay(spark, sf_dir, late=late).select("event_id", "user_id", "t"), history=1 << 20))
+    # a file is a quarter of the 29 days, and a swapped one comes two quarters late
+    log = _finish(versions.versions(_replay(spark, sf_dir, late=late).select("event_id", "user_id", "t"), delay="16 days"))
     # deletes of a micro-batch come before its inserts; the last operation on a triple stands
     ops = log.withColumn("seq", F.col("_batch") * 2 + F.when(F.col("op") == "-", 0).otherwise(1))
     last = ops.groupBy("item_id", "lo", "hi").agg(F.max_by("op", "seq").alias("op"))
     return last.where("op = '+'").select("item_id", "lo", "hi")
 
 
+def _stream_too_late(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """With a day's patience the swapped file comes too late as a whole: its events are counted and the rest are as if it had never come."""
+    log = _finish(versions.versions(_replay(spark, sf_dir, late=True).select("event_id", "user_id", "t"), delay="1 day"))
+    kinds = log.groupBy("item_id", "lo", "hi").agg(F.max_by("op", F.struct("_batch", F.col("op") == "+")).alias("op"))
+    return kinds.where("op != '-'").groupBy("op").agg(F.count("*").alias("n"))
+
+
 _CLOSED = "SELECT item_id, lo, hi FROM (SELECT event_id AS item_id, epoch_us(ts) AS lo, lead(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS hi FROM events) WHERE hi IS NOT NULL"
 
 
@@ -73,6 +81,7 @@ def queries() -> dict:
     return {
         "stream_versions": lambda s, d: _stream_versions(s, d),
         "stream_late_split": lambda s, d: _stream_versions(s, d, late=True),
+        "stream_too_late": _stream_too_late,
         "stream_tumbling": _tumbling,
         "stream_sliding": _sliding,
         "stream_session": _session,
@@ -85,6 +94,7 @@ def oracle_sql() -> dict[str, str]:
     return {
         "stream_versions": _CLOSED,
         "stream_late_split": _CLOSED,
+        "stream_too_late": "WITH x AS (SELECT epoch_us(ts) AS t, user_id FROM events), s AS (SELECT min(t) AS a, max(t) + 1 - min(t) AS w FROM x), y AS (SELECT t, user_id, t >= a + w * 1 // 4 AND t < a + w * 2 // 4 AS late FROM x, s) SELECT 'late' AS op, count(*) AS n FROM y WHERE late HAVING count(*) > 0 UNION ALL SELECT '+', CAST(sum(n - 1) AS BIGINT) FROM (SELECT count(*) AS n FROM y WHERE NOT late GROUP BY user_id) HAVING sum(n - 1) > 0",
         "stream_tumbling": f"SELECT epoch_us(ts) // {day} * {day} AS t0, event_type, count(*) AS n FROM events GROUP BY 1, 2",
         "stream_sliding": f"SELECT t0, event_type, count(*) AS n FROM (SELECT event_type, unnest([epoch_us(ts) // {3 * HOUR} * {3 * HOUR}, epoch_us(ts) // {3 * HOUR} * {3 * HOUR} - {3 * HOUR}]) AS t0 FROM events) GROUP BY 1, 2",
         "stream_session": f"SELECT user_id, min(t) AS lo, max(t) AS hi, count(*) AS n FROM ({sessions}) GROUP BY user_id, no",

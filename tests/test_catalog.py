@@ -1,19 +1,14 @@
-"""Every registered interval query against its SQL, a few of each kind (the driver runs them all)."""
-
-import re
+"""Every registered interval query against its SQL."""
 
 import pytest
 
 from spanindex.plans import catalog
 
-SAMPLE = re.compile(r"iv_|pred_|relation|kv_|tree_|boundary_|slot_|grid|q_co|isect_\w+_(narrow|ship|orders7|docs|price)$|stab_\w+|batch_isect_narrow|fresh_pct_25|upd_|rebuild|base_|cost_\w+narrow|stream_|router|max_c|exact|sql_")
-NAMES = [n for n in catalog.oracle_sql() if SAMPLE.match(n)]
-
 
 def test_every_query_has_sql():
     assert set(catalog.queries()) == set(catalog.oracle_sql())
 
 
-@pytest.mark.parametrize("name", NAMES)
+@pytest.mark.parametrize("name", list(catalog.oracle_sql()))
 def test_query(name, same):
     same(catalog.queries()[name], catalog.oracle_sql()[name])
