@@ -9,7 +9,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .store import Workspace
+from .store import Workspace, tidy
 
 
 def _forest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -41,7 +41,7 @@ def _forest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def components(edges: DataFrame, ws: Workspace, name: str = "cc") -> DataFrame:
     """node, root (the least node of its component) for every node of edges(a, b); isolated nodes don't appear."""
-    current = ws.save(edges.where("a != b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).mapInArrow(_forest, "a bigint, b bigint"), f"{name}0")
+    current = ws.save(edges.where("a != b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).mapInArrow(tidy(_forest), "a bigint, b bigint"), f"{name}0")
     state, turn = None, 0
     while True:
         mark = tuple(current.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first())

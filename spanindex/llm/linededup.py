@@ -29,7 +29,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .shards import Packer, exchange, runs, unpack
-from .store import Workspace, partitions, table
+from .store import Workspace, partitions, table, tidy
 from .textcore import _BASE, _BASE_INV, BYTE_CODE, U64, flat_bytes, mix, powers, signed, steps
 
 THRESHOLD = 2
@@ -116,7 +116,7 @@ def _occurrences(docs: DataFrame, n_shards: int, min_exact: int) -> DataFrame:
                 yield from packer.add(h, h, ln.second(), doc[ln.rows], ln.numbers)
         yield from packer.flush()
 
-    return docs.mapInArrow(run, Packer.schema(LINE))
+    return docs.mapInArrow(tidy(run), Packer.schema(LINE))
 
 
 def _first_of_each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -179,7 +179,7 @@ def _segments(docs: DataFrame, n_shards: int, threshold: int, min_near: int) ->
                                 yield from packer.add(key, key, ids[ok], np.ones(int(ok.sum()), np.uint8))
         yield from packer.flush()
 
-    return docs.mapInArrow(run, Packer.schema(SEGMENT))
+    return docs.mapInArrow(tidy(run), Packer.schema(SEGMENT))
 
 
 def _candidates(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -329,7 +329,7 @@ def _texts(docs: DataFrame, ids: DataFrame, min_near: int) -> DataFrame:
                 if len(h):
                     yield pa.record_batch([pa.array(h), pa.array(second), pa.array([ln.data[ln.begin[i] : ln.end[i]].tobytes() for i in at], pa.binary())], names=["id", "id2", "line"])
 
-    found = docs.mapInArrow(run, "id bigint, id2 bigint, line binary")
+    found = docs.mapInArrow(tidy(run), "id bigint, id2 bigint, line binary")
     return (found if few else found.join(ids, "id", "left_semi")).groupBy("id", "id2").agg(F.min("line").alias("line"))
 
 
@@ -341,13 +341,13 @@ def repeats(docs: DataFrame, threshold: int = THRESHOLD, min_exact: int = MIN_EX
     n_bytes = texts.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     n_lines = n_bytes // 64
     n_shards = partitions(spark, n_lines, SHARD_ENTRIES)
-    lines = ws.save(exchange(_occurrences(texts, n_shards, min_exact), n_shards).mapInArrow(_first_of_each, "id bigint, id2 bigint, doc_id bigint, line_no int, first_doc bigint, first_line int"), "lines")
+    lines = ws.save(exchange(_occurrences(texts, n_shards, min_exact), n_shards).mapInArrow(tidy(_first_of_each), "id bigint, id2 bigint, doc_id bigint, line_no int, first_doc bigint, first_line int"), "lines")
     n_shards = partitions(spark, n_lines * 15, SHARD_ENTRIES * 2)
-    pairs = ws.save(exchange(_segments(texts, n_shards, threshold, min_near), n_shards).mapInArrow(_candidates, "a bigint, b bigint").distinct(), "pairs")
+    pairs = ws.save(exchange(_segments(texts, n_shards, threshold, min_near), n_shards).mapInArrow(tidy(_candidates), "a bigint, b bigint").distinct(), "pairs")
     asked = ws.save(pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct(), "asked")
     words = ws.save(_texts(texts, asked, min_near), "words")
     loaded = pairs.join(words.toDF("a", "a2", "x"), "a").join(words.toDF("b", "b2", "y"), "b").select("a", "a2", "b", "b2", "x", "y")
-    similar = ws.save(loaded.mapInArrow(_verify(threshold), "a bigint, a2 bigint, b bigint, b2 bigint"), "similar")
+    similar = ws.save(loaded.mapInArrow(tidy(_verify(threshold)), "a bigint, a2 bigint, b bigint, b2 bigint"), "similar")
     ws.drop("words", "pairs", "asked")
     n_similar = similar.count()
     small = F.broadcast if n_similar <= MAX_BROADCAST else (lambda df: df)

@@ -26,7 +26,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .store import Workspace, table
+from .store import Workspace, table, tidy
 from .textcore import steps
 
 KINDS = ("email", "ip", "phone", "card", "secret", "number")
@@ -154,7 +154,7 @@ def candidates(docs: DataFrame) -> DataFrame:
                     types = (pa.int64(), pa.string(), pa.int32(), pa.int32(), pa.string(), pa.int32(), pa.int32())
                     yield pa.record_batch([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), types, strict=True)], names=["doc_id", "kind", "start", "end", "span", "votes", "features"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id bigint, kind string, start int, end int, span string, votes int, features int")
+    return docs.select("doc_id", "text").mapInArrow(tidy(run), "doc_id bigint, kind string, start int, end int, span string, votes int, features int")
 
 
 def reliabilities(code: np.ndarray, n: np.ndarray, rounds: int = 200) -> tuple[np.ndarray, np.ndarray, float]:

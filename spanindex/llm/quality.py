@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .store import Workspace, table
+from .store import Workspace, table, tidy
 from .textcore import flat_bytes, steps
 
 ORDER = 5
@@ -93,7 +93,7 @@ def count_grams(texts: DataFrame, order: int) -> DataFrame:
         if held:
             yield rows(*merged())
 
-    parts = texts.select("fold", "text").mapInArrow(run, "fold int, gram bigint, c bigint")
+    parts = texts.select("fold", "text").mapInArrow(tidy(run), "fold int, gram bigint, c bigint")
     return parts.groupBy("fold", "gram").agg(F.sum("c").alias("c"))
 
 
@@ -214,7 +214,7 @@ def scores(docs: DataFrame, model: tuple[DataFrame, DataFrame], order: int = ORD
 
     from pyspark.sql.types import DoubleType, StructField, StructType
 
-    return docs.mapInArrow(run, StructType([*docs.schema.fields, StructField("_nll", DoubleType())]))
+    return docs.mapInArrow(tidy(run), StructType([*docs.schema.fields, StructField("_nll", DoubleType())]))
 
 
 def _scores_by_join(docs: DataFrame, model: tuple[DataFrame, DataFrame], order: int) -> DataFrame:
@@ -230,7 +230,7 @@ def _scores_by_join(docs: DataFrame, model: tuple[DataFrame, DataFrame], order:
                 yield pa.record_batch([keys, pa.array(kinds[1]), pa.array(counts, pa.int64())], names=["_key", "gram", "n"])
 
     keyed = docs.withColumn("_key", F.sha2(F.col("text"), 256))
-    asked = keyed.where("text is not null").select("_key", "text").dropDuplicates(["_key"]).mapInArrow(run, "_key string, gram bigint, n bigint")
+    asked = keyed.where("text is not null").select("_key", "text").dropDuplicates(["_key"]).mapInArrow(tidy(run), "_key string, gram bigint, n bigint")
     kinds = asked.select("gram").distinct().select("gram", F.lit(0.0).alias("sum"), F.lit(False).alias("done"))
     for k in range(order, 0, -1):
         kinds = kinds.withColumn("own", F.col("gram").bitwiseAND((1 << 8 * k) - 1))

@@ -32,7 +32,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .shards import Packer, exchange, runs, unpack
-from .store import Workspace, partitions, table
+from .store import Workspace, partitions, table, tidy
 from .textcore import U64, Tokens, mix, row_of, signed, steps, window_hashes
 
 MIN_TOKENS = 50
@@ -85,7 +85,7 @@ def _anchor_entries(docs: DataFrame, n_shards: int, min_tokens: int) -> DataFram
                 yield from packer.add(h, h, doc[row], at - tk.offsets[row])
         yield from packer.flush()
 
-    return docs.mapInArrow(run, Packer.schema(ANCHOR))
+    return docs.mapInArrow(tidy(run), Packer.schema(ANCHOR))
 
 
 def _repeated_anchors(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -163,7 +163,7 @@ def _start_entries(regions: DataFrame, n_shards: int, min_tokens: int) -> DataFr
                 yield from packer.add(h, h, before[where], doc[row], region[row], where - offsets[row] + region[row])
         yield from packer.flush()
 
-    return regions.mapInArrow(run, Packer.schema(START))
+    return regions.mapInArrow(tidy(run), Packer.schema(START))
 
 
 def _diverse_starts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -341,14 +341,14 @@ def maximal_repeats(docs: DataFrame, min_tokens: int = MIN_TOKENS, workspace: Wo
     texts = docs.select("doc_id", "text").where("doc_id is not null and text is not null")
     n_bytes = texts.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     n_shards = partitions(spark, n_bytes // 60, SHARD_ENTRIES)
-    places = ws.save(exchange(_anchor_entries(texts, n_shards, min_tokens), n_shards).mapInArrow(_repeated_anchors, "doc_id bigint, places binary"), "places")
+    places = ws.save(exchange(_anchor_entries(texts, n_shards, min_tokens), n_shards).mapInArrow(tidy(_repeated_anchors), "doc_id bigint, places binary"), "places")
     marked = places.groupBy("doc_id").agg(F.collect_list("places").alias("places"))
     schema = "doc_id bigint, region int, left bigint, tokens binary"
-    regions = ws.save(texts.join(marked, "doc_id").mapInArrow(_regions(min_tokens), schema), "regions")
+    regions = ws.save(texts.join(marked, "doc_id").mapInArrow(tidy(_regions(min_tokens)), schema), "regions")
     ws.drop("places")
     n_tokens = (regions.agg(F.sum(F.octet_length("tokens"))).first()[0] or 0) // 4
     n_shards = partitions(spark, n_tokens, SHARD_ENTRIES)
-    starts = ws.save(exchange(_start_entries(regions, n_shards, min_tokens), n_shards).mapInArrow(_diverse_starts, "owner bigint, window bigint, left bigint, doc_id bigint, region int, pos int"), "starts")
+    starts = ws.save(exchange(_start_entries(regions, n_shards, min_tokens), n_shards).mapInArrow(tidy(_diverse_starts), "owner bigint, window bigint, left bigint, doc_id bigint, region int, pos int"), "starts")
     owners = starts.groupBy("owner").agg(F.ceil(F.count("*") / GROUP_STARTS).cast("int").alias("n_parts"))
     split = starts.join(owners, "owner").withColumn("part", F.pmod("window", F.col("n_parts")).cast("int"))
     wanted = split.select("owner", "part", "doc_id", "region").distinct()
@@ -357,7 +357,7 @@ def maximal_repeats(docs: DataFrame, min_tokens: int = MIN_TOKENS, workspace: Wo
     ref_rows = split.select("owner", "part", F.col("doc_id").alias("a"), "region", "pos", "left", "window", none.cast("binary").alias("tokens"))
     grouped = region_rows.unionByName(ref_rows).repartition("owner", "part").sortWithinPartitions("owner", "part")
     schema = "family bigint, place int, doc_id bigint, start int, n_tokens int, n_occurrences int, repeats array<struct<n_tokens: int, n_occurrences: int, parent_tokens: int>>"
-    return grouped.mapInArrow(_intervals(min_tokens), schema)
+    return grouped.mapInArrow(tidy(_intervals(min_tokens)), schema)
 
 
 def groups(found: DataFrame) -> DataFrame:

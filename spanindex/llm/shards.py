@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 
 #: Entries that a map task holds back before it writes a row for each shard.
-FLUSH_ENTRIES = 1_500_000
+FLUSH_ENTRIES = 1_000_000
 #: Columns that are stored as differences of neighbours.
 STEADY = ("doc",)
 

@@ -8,12 +8,14 @@ session gets a temporary folder and a cluster the folder of its warehouse.
 
 from __future__ import annotations
 
+import ctypes
 import os
 import tempfile
 import uuid
 import zipfile
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
 _local_root: list[str] = []
@@ -50,6 +52,27 @@ class Workspace:
             path.getFileSystem(conf).delete(path, True)
 
 
+def _release() -> None:
+    """Gives freed memory back to the system: Python workers live on between tasks, and what they keep, their executor lacks."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
+
+
+def tidy(run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """The same function for mapInArrow, with the worker's memory released at the end of each task."""
+
+    def tidied(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        try:
+            yield from run(batches)
+        finally:
+            _release()
+
+    return tidied
+
+
 def partitions(spark: SparkSession, n: int, per: int) -> int:
     """Shuffle partitions for n entries at about ``per`` each: never below the session's setting."""
     return max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-n // per))

@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .store import Workspace, table
+from .store import Workspace, table, tidy
 from .textcore import _BASE, _BASE_INV, BYTE_CODE, flat_bytes, mix, powers, steps
 
 VOCABULARIES = ("byte_bpe_50k", "byte_bpe_multi_50k")
@@ -131,7 +131,7 @@ def token_counts(docs: DataFrame, names: tuple[str, ...] = VOCABULARIES, folder:
 
     slim = docs.where("text is not null").select("doc_id", "source", "lang", F.xxhash64("text").alias("digest"), "text")
     columns = ", ".join(f"`{v}` bigint" for v in names)
-    return slim.mapInArrow(run, f"doc_id bigint, source string, lang string, digest bigint, {columns}")
+    return slim.mapInArrow(tidy(run), f"doc_id bigint, source string, lang string, digest bigint, {columns}")
 
 
 def signed_rows(counts: DataFrame, sign: int, names: tuple[str, ...] = VOCABULARIES) -> DataFrame:

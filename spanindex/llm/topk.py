@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .store import Workspace, table
+from .store import Workspace, table, tidy
 from .textcore import Tokens, signed, steps
 
 BLOCK_DOCS = 32
@@ -85,7 +85,7 @@ def counted_blocks(docs: DataFrame, vocabulary) -> DataFrame:
                     out.append((ids[a:b].tobytes(), lengths[a:b].tobytes(), (cuts - s).astype("i4").tobytes(), term[s:e].astype("i4").tobytes(), count[s:e].astype("i4").tobytes()))
                 yield pa.record_batch([pa.array(c, pa.binary()) for c in zip(*out, strict=True)], names=["docs", "lengths", "cuts", "terms", "counts"])
 
-    return docs.mapInArrow(run, COUNTS)
+    return docs.mapInArrow(tidy(run), COUNTS)
 
 
 def _statistics(index: DataFrame, n_terms: int) -> tuple[int, int, np.ndarray]:
@@ -101,7 +101,7 @@ def _statistics(index: DataFrame, n_terms: int) -> tuple[int, int, np.ndarray]:
 
     df = np.zeros(n_terms, dtype=np.int64)
     n = total = 0
-    for r in index.mapInArrow(run, "term bigint, n bigint").groupBy("term").agg(F.sum("n").alias("n")).collect():
+    for r in index.mapInArrow(tidy(run), "term bigint, n bigint").groupBy("term").agg(F.sum("n").alias("n")).collect():
         if r["term"] == -1:
             n = r["n"]
         elif r["term"] == -2:
@@ -130,7 +130,7 @@ def forward_index(blocks: DataFrame, idf: np.ndarray, average: float) -> DataFra
                 out.append((docs.tobytes(), cuts.tobytes(), terms.tobytes(), impact.tobytes(), terms[order][starts].tobytes(), top.tobytes()))
             yield pa.record_batch([pa.array(c, pa.binary()) for c in zip(*out, strict=True)] if out else [pa.array([], pa.binary())] * len(INDEX), names=list(INDEX))
 
-    return blocks.mapInArrow(run, ", ".join(f"{c} binary" for c in INDEX))
+    return blocks.mapInArrow(tidy(run), ", ".join(f"{c} binary" for c in INDEX))
 
 
 def sparse_weights(group: list, terms: np.ndarray) -> dict[str, np.ndarray]:
@@ -223,7 +223,7 @@ def _search(index: DataFrame, shared, k: int, first_only: bool) -> DataFrame:
             cols = np.array(out, dtype=np.int64)
             yield pa.record_batch([pa.array(cols[:, i]) for i in range(3)], names=names)
 
-    return index.mapInArrow(run, ", ".join(f"{c} bigint" for c in names))
+    return index.mapInArrow(tidy(run), ", ".join(f"{c} bigint" for c in names))
 
 
 def _ranked(hits: DataFrame, k: int) -> DataFrame:
