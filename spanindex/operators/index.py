@@ -74,11 +74,19 @@ class Index:
 
     # -- point location
 
+    def locate_all(self, values: list) -> list[tuple[int, bool]]:
+        """For each value (rank of the last endpoint <= it or -1, whether it is that endpoint): one job, a splitter range read for each."""
+        where, found = F.lit(False), []
+        for v in values:
+            floor = max((c for c in self.cuts if c <= v), default=None)
+            own = F.col("key") <= v if floor is None else F.col("key").between(floor, v)
+            where = where | own
+            found.append(F.max(F.when(own, F.struct("rank", "key"))))
+        rows = self.ranks.where(where).agg(*found).first()
+        return [(r["rank"], r["key"] == v) if r else (-1, False) for r, v in zip(rows, values, strict=True)]
+
     def locate(self, v) -> tuple[int, bool]:
-        """(rank of the last endpoint <= v or -1, whether v is that endpoint); reads one splitter range."""
-        floor = max((c for c in self.cuts if c <= v), default=None)
-        row = store.scan(self.ranks, floor, v).agg(F.max(F.struct("rank", "key")).alias("r")).first()[0]
-        return (row["rank"], row["key"] == v) if row else (-1, False)
+        return self.locate_all([v])[0]
 
     def leaves(self, a) -> tuple[list[int], int | None]:
         """Slots whose closed span holds a (two at an inner endpoint), and the rank of a's spike list if a is an endpoint."""
@@ -127,8 +135,7 @@ class Index:
 
     def visited_ranges(self, lo, hi) -> list[tuple[int, int]]:
         """Node key ranges, a level each, of the nodes whose closed span meets [lo, hi]; then that of the spike lists."""
-        left, l_exact = self.locate(lo)
-        right, r_exact = self.locate(hi)
+        (left, l_exact), (right, _) = self.locate_all([lo, hi])
         if right < 0 or (left == self.n_endpoints - 1 and not l_exact):
             return []
         first = max(0, left - 1 if l_exact else left)

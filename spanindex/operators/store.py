@@ -110,12 +110,17 @@ def get(tier: DataFrame, column: str, key) -> DataFrame:
     return tier.where(F.col(column) == key)
 
 
-def any_of(column: str, ranges: list[tuple]) -> Column:
-    """Column within one of the closed ranges: comparisons that reach the files' statistics, where a long IN list would be widened to one range."""
-    hit = [F.col(column) == x if x == y else F.col(column).between(x, y) for x, y in ranges]
-    while len(hit) > 1:  # a balanced tree, so that no pass recurses deeply
-        hit = [a | b for a, b in zip(hit[::2], hit[1::2])] + (hit[-1:] if len(hit) % 2 else [])
-    return hit[0] if hit else F.lit(False)
+def any_of(column: str, ranges: list[tuple[int, int]]) -> Column:
+    """Column within one of the closed ranges of integers: comparisons that reach the files' statistics, where a long IN list would be widened to one range.
+
+    Written as text, since one expression of a hundred comparisons is made faster than a hundred columns.
+    """
+    one = lambda x, y: f"{column} = {x}" if x == y else f"{column} BETWEEN {x} AND {y}"
+
+    def either(parts: list[str]) -> str:  # a balanced tree, so that no pass recurses deeply
+        return parts[0] if len(parts) == 1 else f"({either(parts[: len(parts) // 2])} OR {either(parts[len(parts) // 2 :])})"
+
+    return F.expr(either([one(x, y) for x, y in ranges])) if ranges else F.lit(False)
 
 
 def gathered(keys: list[int], most: int = 128) -> list[tuple[int, int]]:
@@ -130,7 +135,9 @@ def multi_get(tier: DataFrame, column: str, keys: list) -> DataFrame:
     """Batched point reads: the keys sorted and distinct, answered by one scan that skips files and row groups."""
     if not keys:
         return tier.limit(0)
-    ranges = gathered(keys) if isinstance(keys[0], int) else [(k, k) for k in sorted(set(keys))]
+    if not isinstance(keys[0], int):
+        return tier.where(F.col(column).isin(sorted(set(keys))))
+    ranges = gathered(keys)
     found = tier.where(any_of(column, ranges))
     return found if all(x == y for x, y in ranges) else found.where(F.col(column).isin(sorted(set(keys))))
 
