@@ -8,6 +8,8 @@ session gets a temporary folder and a cluster the folder of its warehouse.
 
 from __future__ import annotations
 
+import atexit
+import contextlib
 import ctypes
 import os
 import tempfile
@@ -33,23 +35,49 @@ def shared_root(spark: SparkSession) -> str:
 
 
 class Workspace:
-    """Tables of one run of one operator; each name can be dropped as soon as it has been used."""
+    """Tables of one run of one operator; each name can be dropped as soon as it has been used.
+
+    What is left goes by ``close``, by ``close_since`` once a result that was read from it is saved, or when the driver ends.
+    """
 
     def __init__(self, spark: SparkSession, name: str) -> None:
         self.spark = spark
         self.base = f"{shared_root(spark).rstrip('/')}/{name}-{uuid.uuid4().hex}"
+        self._conf = spark._jsc.hadoopConfiguration()
+        if not _open:
+            atexit.register(close_since, 0)
+        _open.append(self)
 
     def save(self, df: DataFrame, name: str) -> DataFrame:
         path = f"{self.base}/{name}"
         df.write.mode("overwrite").parquet(path)
         return self.spark.read.schema(df.schema).parquet(path)
 
+    def _delete(self, at: str) -> None:
+        path = self.spark._jvm.org.apache.hadoop.fs.Path(at)
+        path.getFileSystem(self._conf).delete(path, True)
+
     def drop(self, *names: str) -> None:
-        jvm = self.spark._jvm
-        conf = self.spark._jsc.hadoopConfiguration()
         for name in names:
-            path = jvm.org.apache.hadoop.fs.Path(f"{self.base}/{name}")
-            path.getFileSystem(conf).delete(path, True)
+            self._delete(f"{self.base}/{name}")
+
+    def close(self) -> None:
+        self._delete(self.base)
+
+
+_open: list[Workspace] = []
+
+
+def opened() -> int:
+    """A mark for ``close_since``."""
+    return len(_open)
+
+
+def close_since(mark: int) -> None:
+    """Deletes all workspaces opened since the mark; one whose session is gone stays where it is."""
+    while len(_open) > mark:
+        with contextlib.suppress(Exception):
+            _open.pop().close()
 
 
 def _release() -> None:

@@ -1,8 +1,10 @@
 """What the review of round 1 found cut short: short lines, toxic labels, near copies, full lists, rows without their own id."""
 
+import os
+
 import corpus_pipeline
 from spanindex.llm import decontaminate, linededup, quality
-from spanindex.llm.store import table
+from spanindex.llm.store import Workspace, close_since, opened, table
 
 from .test_operators import SMALL, brute_repeats
 
@@ -41,3 +43,16 @@ def test_large_benchmarks_judge_each_row(spark):
     for mode in ("document", "spans"):
         want, got = (sorted(map(repr, decontaminate.clean(docs, bench, mode=mode, max_broadcast_ids=limit).collect())) for limit in (4_000_000, 0))
         assert got == want and len(got) == (3 if mode == "document" else 5)
+
+
+def test_workspaces_go_when_asked(spark):
+    kept = Workspace(spark, "kept")
+    kept.save(spark.range(3), "t")
+    mark = opened()
+    gone = Workspace(spark, "gone")
+    gone.save(spark.range(3), "t")
+    close_since(mark)
+    there = lambda ws: os.path.exists(ws.base.removeprefix("file://"))
+    assert there(kept) and not there(gone) and opened() == mark
+    kept.close()
+    assert not there(kept)
