@@ -8,6 +8,11 @@ from pyspark.sql import functions as F
 from . import tree
 
 
+def enrich(hits: DataFrame, details: DataFrame, key: str = "item_id", item: str = "item_id") -> DataFrame:
+    """Hits with the columns of their items in another table, equal ids joined; hits without details go, as in an inner join."""
+    return hits.join(details if key == item else details.withColumnRenamed(key, item), item)
+
+
 def alive_profile(iv: DataFrame, width: int) -> DataFrame:
     """bucket, n_alive: intervals alive at some instant of each bucket of the given width; sums of differences, no explosion."""
     steps = iv.select(F.explode(F.array(F.struct(F.floor(F.col("lo") / width).alias("bucket"), F.lit(1).alias("d")), F.struct((F.floor(F.col("hi") / width) + 1).alias("bucket"), F.lit(-1).alias("d")))).alias("s")).select("s.*")

@@ -137,9 +137,10 @@ def postings_by_part(b: DataFrame, ranks: DataFrame, h: int, depth: int) -> Data
 
 def heap_nodes(ranks: DataFrame, n_slots: int, h: int) -> DataFrame:
     """node_key, depth, p, q of the power-of-two layout's nodes that hold a slot."""
+    # a node stands at its first slot, so nothing has to be made distinct: two rows a slot
     leaf = ranks.where(F.col("rank") < n_slots)
-    key = F.explode(F.transform(F.sequence(F.lit(0), F.lit(h)), lambda j: F.struct((F.lit(h) - j).alias("depth"), F.call_function("shiftright", F.col("rank"), j).alias("x"), j.alias("j"))))
-    nodes = leaf.select(key.alias("n")).select("n.depth", "n.x", "n.j").distinct()
+    own = F.filter(F.sequence(F.lit(0), F.lit(h)), lambda j: F.call_function("shiftleft", F.call_function("shiftright", F.col("rank"), j), j) == F.col("rank"))
+    nodes = leaf.select("rank", F.explode(own).alias("j")).select((F.lit(h) - F.col("j")).alias("depth"), F.call_function("shiftright", F.col("rank"), F.col("j")).alias("x"), "j")
     one = F.lit(1).cast("bigint")
     p = F.call_function("shiftleft", F.col("x"), F.col("j"))
     q = F.least(F.call_function("shiftleft", F.col("x") + 1, F.col("j")), F.lit(n_slots))

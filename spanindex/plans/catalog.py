@@ -124,6 +124,7 @@ add("slot_count", f"{_B}, {_RANKS} SELECT s AS n FROM u")(lambda s, d: index_of(
 add("grid_slots", f"WITH {_iv('event_versions')}, x AS (SELECT min(lo) // {DAY} AS f, (max(hi) + {DAY - 1}) // {DAY} AS l FROM iv) SELECT i AS rank, (f + i) * {DAY} AS s_lo, (f + i + 1) * {DAY} AS s_hi FROM (SELECT f, unnest(range(0, l - f)) AS i FROM x)")(lambda s, d: (lambda i: tree.grid(s, i.low, i.high, DAY))(index_of(s, d, "event_versions")))
 add("kv_get", f"{_SHIP_B}, k AS (SELECT min(key) AS k FROM b) SELECT b.* FROM b, k WHERE key = k")(lambda s, d: (lambda i: store.get(i.boundary, "key", i.low))(index_of(s, d, "shipping")))
 add("kv_multi_get", f"{_SHIP_B}, k AS (SELECT min(key) AS x, max(key) AS y FROM b) SELECT b.* FROM b, k WHERE key IN (x, y, (x + y) // 2)")(lambda s, d: (lambda i: store.multi_get(i.boundary, "key", [i.low, i.high, (i.low + i.high) // 2, i.low]))(index_of(s, d, "shipping")))
+add("kv_pooled_gets", f"{_SHIP_B}, k AS (SELECT min(key) AS x, max(key) AS y FROM b) SELECT count(*) AS n_pooled, count(*) AS n_batched FROM b, k WHERE key IN (x, y, (x + y) // 2)")(lambda s, d: (lambda i: (lambda keys: _rows(s, [(metrics.pooled_gets(i.boundary, "key", keys), store.multi_get(i.boundary, "key", keys).count())], "n_pooled bigint, n_batched bigint"))([i.low, i.high, (i.low + i.high) // 2]))(index_of(s, d, "shipping")))
 add("kv_scan", f"{_SHIP_B}, k AS (SELECT (min(key) + max(key)) // 2 AS m FROM b) SELECT b.* FROM b, k WHERE key BETWEEN m AND m + 30 AND side = 'R' AND other >= m + 10")(lambda s, d: (lambda i, m: store.scan(i.boundary, m, m + 30, side="R", other_at_least=m + 10))(i := index_of(s, d, "shipping"), (i.low + i.high) // 2))
 add("kv_scan_prefix", f"{_SHIP_B}, k AS (SELECT (min(key) + max(key)) // 2 AS m FROM b) SELECT b.* FROM b, k WHERE key <= m")(lambda s, d: (lambda i: store.scan(i.boundary, None, (i.low + i.high) // 2))(index_of(s, d, "shipping")))
 
@@ -483,17 +484,17 @@ def _details(s: SparkSession, d: str) -> DataFrame:
 
 _JOINED = f"{_EV}, hit AS ({ANSWER}), e AS (SELECT hit.*, user_id, event_type, props FROM hit JOIN events ON event_id = item_id)"
 _PAGES = lambda s, d: fixtures.load(s, d, "pages").select(F.col("page_id").alias("user_id"), "url")
-add("alive_pages", f"{_JOINED} SELECT item_id, lo, hi, url FROM e JOIN pages ON user_id = page_id")(lambda s, d: _narrow_hits(s, d).join(_details(s, d), "item_id").join(_PAGES(s, d), "user_id").select(*HITS, "url"))
-add("alive_by_host", f"{_JOINED} SELECT regexp_extract(url, '^[a-z]+://([^/]+)', 1) AS host, count(*) AS n FROM e JOIN pages ON user_id = page_id GROUP BY 1")(lambda s, d: _narrow_hits(s, d).join(_details(s, d), "item_id").join(_PAGES(s, d), "user_id").groupBy(F.regexp_extract("url", "^[a-z]+://([^/]+)", 1).alias("host")).agg(F.count("*").alias("n")))
-add("alive_json_filter", f"{_JOINED} SELECT item_id, lo, hi FROM e WHERE CAST(json_extract_string(props, '$.k') AS BIGINT) % 2 = 0")(lambda s, d: _narrow_hits(s, d).join(_details(s, d), "item_id").where(F.get_json_object("props", "$.k").cast("bigint") % 2 == 0).select(*HITS))
-add("alive_users", f"{_JOINED} SELECT DISTINCT user_id FROM e")(lambda s, d: _narrow_hits(s, d).join(_details(s, d), "item_id").select("user_id").distinct())
+add("alive_pages", f"{_JOINED} SELECT item_id, lo, hi, url FROM e JOIN pages ON user_id = page_id")(lambda s, d: temporal.enrich(_narrow_hits(s, d), _details(s, d)).join(_PAGES(s, d), "user_id").select(*HITS, "url"))
+add("alive_by_host", f"{_JOINED} SELECT regexp_extract(url, '^[a-z]+://([^/]+)', 1) AS host, count(*) AS n FROM e JOIN pages ON user_id = page_id GROUP BY 1")(lambda s, d: temporal.enrich(_narrow_hits(s, d), _details(s, d)).join(_PAGES(s, d), "user_id").groupBy(F.regexp_extract("url", "^[a-z]+://([^/]+)", 1).alias("host")).agg(F.count("*").alias("n")))
+add("alive_json_filter", f"{_JOINED} SELECT item_id, lo, hi FROM e WHERE CAST(json_extract_string(props, '$.k') AS BIGINT) % 2 = 0")(lambda s, d: temporal.enrich(_narrow_hits(s, d), _details(s, d)).where(F.get_json_object("props", "$.k").cast("bigint") % 2 == 0).select(*HITS))
+add("alive_users", f"{_JOINED} SELECT DISTINCT user_id FROM e")(lambda s, d: temporal.enrich(_narrow_hits(s, d), _details(s, d)).select("user_id").distinct())
 add("alive_both", f"WITH {STABS['events'].sql()} SELECT item_id, lo, hi FROM iv, p WHERE lo <= a AND hi >= a INTERSECT SELECT item_id, lo, hi FROM iv, p WHERE lo <= a + {HOUR} AND hi >= a + {HOUR}")(lambda s, d: (lambda i, a: i.stab(a).intersect(i.stab(a + HOUR)))(i := index_of(s, d, "event_versions"), STABS["events"].bounds(i)[0]))
 add("alive_changed", f"WITH {STABS['events'].sql()} SELECT item_id, lo, hi FROM iv, p WHERE lo <= a AND hi >= a EXCEPT SELECT item_id, lo, hi FROM iv, p WHERE lo <= a + {HOUR} AND hi >= a + {HOUR}")(lambda s, d: (lambda i, a: i.stab(a).exceptAll(i.stab(a + HOUR)))(i := index_of(s, d, "event_versions"), STABS["events"].bounds(i)[0]))
 for _how, _sqlhow in (("rollup", "ROLLUP (event_type, day)"), ("cube", "CUBE (event_type, day)"), ("grouping_sets", "GROUPING SETS ((event_type), (day))")):
     _base_q = f"{_JOINED}, g AS (SELECT event_type, lo // {DAY} AS day FROM e) SELECT event_type, day, count(*) AS n FROM g GROUP BY {_sqlhow}"
 
     def _grouped(s: SparkSession, d: str, how: str = _how) -> DataFrame:
-        g = _narrow_hits(s, d).join(_details(s, d), "item_id").select("event_type", F.floor(F.col("lo") / DAY).alias("day"))
+        g = temporal.enrich(_narrow_hits(s, d), _details(s, d)).select("event_type", F.floor(F.col("lo") / DAY).alias("day"))
         if how == "grouping_sets":
             return g.groupingSets([[F.col("event_type")], [F.col("day")]], "event_type", "day").agg(F.count("*").alias("n"))
         return getattr(g, how)("event_type", "day").agg(F.count("*").alias("n"))

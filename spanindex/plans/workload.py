@@ -70,10 +70,10 @@ STABS: dict[str, QuerySet] = {
 ANSWER = "SELECT DISTINCT item_id, lo, hi FROM iv, p WHERE lo <= b AND hi >= a"
 
 
-def order_statistics(df: DataFrame, column: str, m: int = 16) -> DataFrame:
+def order_statistics(df: DataFrame, column: str, m: int | None = None) -> DataFrame:
     """value, i: the i-th smallest value, from 0; ties in any order."""
     keys = df.select(F.col(column).alias("key"))
-    cuts = tree.splitters(keys, m)
+    cuts = tree.splitters(keys, m or tree.slices(keys.count()))
     placed = keys.withColumn("_b", tree.bucket_of(F.col("key"), cuts))
     before = Window.orderBy("_b").rowsBetween(Window.unboundedPreceding, -1)
     starts = placed.groupBy("_b").count().select("_b", F.coalesce(F.sum("count").over(before), F.lit(0)).alias("_start"))
