@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame
 #: Entries that a map task holds back before it writes a row for each shard.
 FLUSH_ENTRIES = 1_000_000
 #: Columns that are stored as differences of neighbours.
-STEADY = ("doc",)
+STEADY = ("doc", "a")
 
 
 def planes(values: np.ndarray, steady: bool) -> bytes:
