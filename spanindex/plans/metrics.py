@@ -48,14 +48,17 @@ def _count_below(index: Index, queries: DataFrame, column: str, inclusive: bool,
     return both.withColumn("_own", own).where("qid IS NOT NULL").join(F.broadcast(starts), "_b").select("qid", (F.col("_own") + F.col("_start")).cast("bigint").alias("n"))
 
 
-def time_runs(make: Callable[[], DataFrame], reps: int = 20) -> tuple[float, float]:
-    """Mean and standard deviation in seconds; every run goes to the noop sink."""
-    took = []
-    for _ in range(reps):
+def time_runs(make: Callable[[], DataFrame], reps: int = 20, seconds: float | None = None) -> tuple[float, float, int]:
+    """Mean and standard deviation in seconds, and the number of runs; every run goes to the noop sink.
+
+    With ``seconds`` no run starts after so long, five runs (or ``reps``, if fewer) excepted.
+    """
+    took: list[float] = []
+    while len(took) < reps and (seconds is None or sum(took) < seconds or len(took) < 5):
         began = time.perf_counter()
         make().write.format("noop").mode("overwrite").save()
         took.append(time.perf_counter() - began)
-    return statistics.mean(took), statistics.stdev(took) if len(took) > 1 else 0.0
+    return statistics.mean(took), statistics.stdev(took) if len(took) > 1 else 0.0, len(took)
 
 
 def pooled_gets(tier: DataFrame, column: str, keys: list, n_threads: int = 8) -> int:
