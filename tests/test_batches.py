@@ -55,6 +55,6 @@ def test_tree_with_shuffled_paths_and_folders_of_before(spark, drawn_index, monk
     assert sorted(map(tuple, batch.intersect(drawn_index, queries, "tree").collect())) == want
 
 
-@pytest.mark.parametrize("query", ["batch_isect_skew25_tree", "batch_isect_skew75_tree"])
+@pytest.mark.parametrize("query", ["batch_isect_skew25_tree", "batch_isect_skew75_tree", "batch_isect_wide_tree"])
 def test_counts_without_stored_hits(spark, query):
     assert not of_hits(catalog.queries()[query](spark, SMALL))
