@@ -58,3 +58,35 @@ def test_tree_with_shuffled_paths_and_folders_of_before(spark, drawn_index, monk
 @pytest.mark.parametrize("query", ["batch_isect_skew25_tree", "batch_isect_skew75_tree", "batch_isect_wide_tree"])
 def test_counts_without_stored_hits(spark, query):
     assert not of_hits(catalog.queries()[query](spark, SMALL))
+
+
+def pairs_of(rows):
+    return sorted((x[0], y[0]) for x in rows for y in rows if x[0] < y[0] and x[1] <= y[2] and y[1] <= x[2])
+
+
+@pytest.mark.parametrize("options", [{}, {"granule": 7}, {"kind": "balanced"}])
+@pytest.mark.parametrize("task_pairs", [1 << 23, 1 << 8])
+def test_pairs_are_found_once(spark, monkeypatch, options, task_pairs):
+    """Ids that recur, points, ends in common; no distinct over pairs, and begins dealt out to tasks."""
+    monkeypatch.setattr(batch, "TASK_PAIRS", task_pairs)
+    rows = drawn("pairs", 200)
+    iv = spark.createDataFrame(rows, SCHEMA)
+    got = batch.overlap_pairs(ix.build(iv, m=4, **options), spark.createDataFrame(rows + rows[:20], SCHEMA))
+    assert len({r[0] for r in rows}) < len(rows) and not of_pairs(got)
+    assert sorted(map(tuple, got.collect())) == pairs_of(rows)
+
+
+def of_pairs(df):
+    return [line for line in plan(df).splitlines() if "Aggregate" in line and "qid" in line]
+
+
+def test_pairs_of_a_changed_index(spark):
+    rows = drawn("changed", 60)
+    iv = spark.createDataFrame(rows, SCHEMA)
+    index = ix.build(iv.where("item_id % 3 != 0")).with_changes(iv.where("item_id % 3 = 0").selectExpr("1L AS seq", "'+' AS op", "*"))
+    assert sorted(map(tuple, batch.overlap_pairs(index, iv).collect())) == pairs_of(rows)
+
+
+def test_pairs_of_nothing(spark):
+    none = spark.createDataFrame([], SCHEMA)
+    assert batch.overlap_pairs(ix.build(none), none).count() == 0
