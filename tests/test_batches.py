@@ -1,10 +1,12 @@
 """Batches put each hit out once without a distinct over all of them."""
 
 import random
+import time
+from pathlib import Path
 
 import pytest
 
-from spanindex.operators import batch
+from spanindex.operators import batch, layout, store, tree
 from spanindex.operators import index as ix
 from spanindex.plans import catalog
 
@@ -90,3 +92,75 @@ def test_pairs_of_a_changed_index(spark):
 def test_pairs_of_nothing(spark):
     none = spark.createDataFrame([], SCHEMA)
     assert batch.overlap_pairs(ix.build(none), none).count() == 0
+
+
+def cover(p, q, h):
+    """Node keys of the canonical cover, from the root down."""
+    if p == q:
+        return [-(p + 1)]
+
+    def below(key, a, b):
+        if p <= a and b <= q:
+            return [key]
+        mid = (a + b) // 2
+        return [] if q <= a or b <= p else below(2 * key, a, mid) + below(2 * key + 1, mid, b)
+
+    return below(1, 0, 1 << h)
+
+
+def written(monkeypatch):
+    """Rows and node keys of each write to postings."""
+    found, plain = [], store.write_sorted
+
+    def spied(df, path, *args, **options):
+        if path.endswith("/postings"):
+            found.append([r["node_key"] for r in df.collect()])
+        return plain(df, path, *args, **options)
+
+    monkeypatch.setattr(store, "write_sorted", spied)
+    return found
+
+
+@pytest.mark.parametrize("granule", [None, 7])
+def test_postings_are_shuffled_by_bands(spark, monkeypatch, granule):
+    """Disk of batch_isect_skew75_tree and batch_isect_wide_tree: no more than a band of postings is shuffled at once, and all are there."""
+    monkeypatch.setattr(tree, "BAND", 300)
+    found, rows = written(monkeypatch), drawn("bands")
+    index = ix.build(spark.createDataFrame(rows, SCHEMA), m=4, granule=granule)
+    rank = {r["key"]: r["rank"] for r in index.ranks.collect()}
+    down, up = (lambda x: x // (granule or 1) * (granule or 1)), (lambda x: -(-x // (granule or 1)) * (granule or 1))
+    want = [(k, *r) for r in rows for k in cover(rank[down(r[1])], rank[up(r[2])], index.height)]
+    assert sorted(map(tuple, index.postings.collect())) == sorted(want)
+    assert len(found) > 1
+    for keys in found:
+        assert len(keys) <= 300 or len({k.bit_length() for k in keys if k > 0}) == 1
+    positive = [[k for k in keys if k > 0] for keys in found]
+    assert all(max(a) < min(b) for a, b in zip(positive[:-1], positive[1:], strict=True) if a and b)
+    heads = index.marked.where("head").select("item_id", "lo", "hi").collect()
+    assert sorted(map(tuple, heads)) == rows
+
+
+def test_bands_of_heights(spark, monkeypatch):
+    ranked = spark.createDataFrame([(i, 0, 0, 0, i % 64) for i in range(500)], "item_id bigint, lo bigint, hi bigint, p bigint, q bigint")
+    h = layout.height(64)
+    assert tree.bands(ranked, 500, h) == [(0, h)]
+    whole = tree.postings(ranked, h).count()
+    monkeypatch.setattr(tree, "BAND", 200)
+    found = tree.bands(ranked, 500, h)
+    assert len(found) > 1 and [j for a, b in found for j in range(b, a - 1, -1)] == list(range(h, -1, -1))
+    sizes = [tree.postings(ranked, h, *band).count() for band in found]
+    assert sum(sizes) == whole and all(n <= 200 or a == b for n, (a, b) in zip(sizes, found, strict=True))
+
+
+def test_shuffles_of_a_build_are_deleted(spark, monkeypatch):
+    """All but those of the last job, which may still be referred to when the build ends."""
+    monkeypatch.setattr(tree, "SLICE", 100)
+    folders = [Path(p) for p in spark._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().localDirsString()]
+    shuffles = lambda: {p.name.split("_")[1] for f in folders for p in f.rglob("shuffle_*.data")}
+    before = shuffles()
+    index = ix.build(spark.createDataFrame(drawn("left"), SCHEMA))
+    until = time.time() + 20
+    while len(shuffles() - before) > 2 and time.time() < until:
+        time.sleep(0.2)
+    assert len(shuffles() - before) <= 2, shuffles() - before
+    assert index.postings.count()
