@@ -164,3 +164,13 @@ def test_shuffles_of_a_build_are_deleted(spark, monkeypatch):
         time.sleep(0.2)
     assert len(shuffles() - before) <= 2, shuffles() - before
     assert index.postings.count()
+
+
+def test_tiers_are_small_files(spark, tmp_path):
+    """Disk of batch_isect_wide_tree: postings take less than half their bytes as they are."""
+    r = random.Random("small")
+    rows = [(i, lo, lo + r.randrange(1, 10**10)) for i, lo in enumerate(sorted(r.randrange(10**12) for _ in range(5000)))]
+    index = ix.build(spark.createDataFrame(rows, SCHEMA), str(tmp_path / "ix"))
+    size = sum(p.stat().st_size for p in (tmp_path / "ix/postings").glob("*.parquet"))
+    assert size < index.postings.count() * 32 * 0.35
+    assert all(p.name.endswith(".zstd.parquet") for p in (tmp_path / "ix").rglob("*.parquet"))
